@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from ajx.llm.secrets import op8_secret_scan
+from ajx.llm.simhash import op10_simhash
 
 QUERIES = {
     "op8_secret_scan": op8_secret_scan,
+    "op10_simhash": op10_simhash,
 }
 
 ORACLES: dict[str, str] = {}
