@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from ajx.llm.line_crf import op6_line_labels
+from ajx.llm.mixing import op7_mixing
 from ajx.llm.secrets import op8_secret_scan
 from ajx.llm.simhash import op10_simhash
 
 QUERIES = {
+    "op6_line_labels": op6_line_labels,
+    "op7_mixing": op7_mixing,
     "op8_secret_scan": op8_secret_scan,
     "op10_simhash": op10_simhash,
 }
