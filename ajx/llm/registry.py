@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
+from ajx.llm.html_text import op4_html_text
+from ajx.llm.langid import op9_language_id
 from ajx.llm.line_crf import op6_line_labels
 from ajx.llm.mixing import op7_mixing
+from ajx.llm.rule_ensemble import op1_quality_rules
 from ajx.llm.secrets import op8_secret_scan
 from ajx.llm.simhash import op10_simhash
 
 QUERIES = {
+    "op1_quality_rules": op1_quality_rules,
+    "op4_html_text": op4_html_text,
     "op6_line_labels": op6_line_labels,
     "op7_mixing": op7_mixing,
     "op8_secret_scan": op8_secret_scan,
+    "op9_language_id": op9_language_id,
     "op10_simhash": op10_simhash,
 }
 
