@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from ajx.llm.html_text import op4_html_text
 from ajx.llm.langid import op9_language_id
+from ajx.llm.line_dedup import OP3_SQL, op3_line_dedup
 from ajx.llm.line_crf import op6_line_labels
 from ajx.llm.mixing import op7_mixing
 from ajx.llm.rule_ensemble import op1_quality_rules
@@ -12,6 +13,7 @@ from ajx.llm.simhash import op10_simhash
 
 QUERIES = {
     "op1_quality_rules": op1_quality_rules,
+    "op3_line_dedup": op3_line_dedup,
     "op4_html_text": op4_html_text,
     "op6_line_labels": op6_line_labels,
     "op7_mixing": op7_mixing,
@@ -20,4 +22,6 @@ QUERIES = {
     "op10_simhash": op10_simhash,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op3_line_dedup": OP3_SQL,
+}
