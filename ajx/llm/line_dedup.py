@@ -7,8 +7,8 @@ word always stay.
 
 Plan, all of it DataFrame expressions:
 
-1. Word counts over the whole table, by hash bucket, packed into one binary value of fixed
-   size (one byte a bucket, a logarithm of the count).  It serves as the order of rarity.
+1. Word counts over the whole table, by hash bucket, in one array of fixed size (a
+   logarithm of the count for each bucket).  It serves as the order of rarity.
 2. Each line becomes a sorted array of word keys (rarity, then hash), and equal sets become
    one row with their first occurrence.
 3. The prefix of every set is exploded.  A left semi join on the key, with length, position
@@ -26,6 +26,7 @@ their text.
 
 from __future__ import annotations
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,26 +41,25 @@ def _bucket(h: Column) -> Column:
     return F.shiftrightunsigned(h, 64 - BUCKETS_LOG2)
 
 
+def _slots(values: DataFrame) -> DataFrame:
+    """From (b, v), one row a slot at most: one row, an array `slots` with a value for each of the 2**BUCKETS_LOG2 slots."""
+    every = values.sparkSession.range(1 << BUCKETS_LOG2).select(F.col("id").alias("b"), F.lit(0).cast("byte").alias("v"))
+    filled = values.unionAll(every).groupBy("b").agg(F.max("v").alias("v"))
+    blocks = filled.groupBy(F.floor(F.col("b") / PER_BLOCK).alias("block")).agg(F.sort_array(F.collect_list(F.struct("b", "v"))).alias("xs"))
+    rows = blocks.select("block", F.transform("xs", lambda x: x["v"]).alias("vs"))
+    one = rows.agg(F.sort_array(F.collect_list(F.struct("block", "vs"))).alias("bs"))
+    return one.select(F.flatten(F.transform("bs", lambda x: x["vs"])).alias("slots"))
+
+
 def word_ranks(texts: DataFrame) -> DataFrame:
-    """One row, one binary value `ranks`: a byte for every hash bucket, 0 to 120, growing with the count of words in it."""
+    """One row, an array with a rank from 0 to 120 for every hash bucket, growing with the count of words in it."""
     counts = (
         texts.select(F.explode(F.split("text", SPACE)).alias("w"))
         .select(_bucket(F.xxhash64("w")).alias("b"))
         .groupBy("b")
         .agg(F.count("*").alias("n"))
     )
-    counts = counts.unionAll(texts.sparkSession.range(1 << BUCKETS_LOG2).select("id", F.lit(0).cast("long")))
-    counts = counts.groupBy("b").agg(F.sum("n").alias("n"))
-    rank = F.least(F.lit(120), F.floor(4 * F.log2(F.col("n") + 1))).cast("int")
-    blocks = counts.groupBy(F.floor(F.col("b") / PER_BLOCK).alias("block")).agg(
-        F.sort_array(F.collect_list(F.struct("b", F.lpad(F.hex(rank), 2, "0").alias("r")))).alias("xs")
-    )
-    text = F.array_join(F.transform("xs", lambda x: x["r"]), "")
-    return (
-        blocks.select("block", text.alias("t"))
-        .agg(F.sort_array(F.collect_list(F.struct("block", "t"))).alias("ts"))
-        .select(F.unhex(F.array_join(F.transform("ts", lambda x: x["t"]), "")).alias("ranks"))
-    )
+    return _slots(counts.select("b", F.least(F.lit(120), F.floor(4 * F.log2(F.col("n") + 1))).cast("byte").alias("v")))
 
 
 def _lines(docs: DataFrame) -> DataFrame:
@@ -67,17 +67,16 @@ def _lines(docs: DataFrame) -> DataFrame:
     return docs.select("id", F.posexplode(F.split("text", "\n", -1)).alias("at", "line")).filter(F.col("line").rlike(r"[^\x20\x09-\x0D]"))
 
 
-def line_sets(docs: DataFrame, ranks: DataFrame) -> DataFrame:
-    """id, at and the sorted array `keys` of word keys: rarity in the highest byte, hash below."""
+def line_sets(lines: DataFrame, ranks: DataFrame) -> DataFrame:
+    """From (id, at, line): id, at and the sorted array `keys` of word keys, rarity in the highest byte, hash below."""
     low = (1 << 56) - 1
 
     def key(h: Column) -> Column:
-        byte = F.ascii(F.col("ranks").substr(_bucket(h).cast("int") + 1, F.lit(1)).cast("string"))
-        return F.coalesce(F.shiftleft(byte.cast("long"), 56).bitwiseOR(h.bitwiseAND(F.lit(low))), F.lit(0))
+        rank = F.get("ranks", _bucket(h).cast("int"))
+        return F.coalesce(F.shiftleft(rank.cast("long"), 56).bitwiseOR(h.bitwiseAND(F.lit(low))), F.lit(0))
 
-    hashed = _lines(docs).select(
-        "id", "at", ranks.scalar().alias("ranks"), F.transform(F.split(F.trim(F.regexp_replace("line", SPACE, " ")), " "), lambda w: F.xxhash64(w)).alias("hs")
-    )
+    words = F.array_remove(F.split("line", SPACE), "")
+    hashed = lines.select("id", "at", ranks.scalar().alias("ranks"), F.transform(words, lambda w: F.xxhash64(w)).alias("hs"))
     return hashed.select("id", "at", F.sort_array(F.array_distinct(F.transform("hs", key))).alias("keys"))
 
 
@@ -92,7 +91,8 @@ def _parity(keys: Column) -> Column:
 
 def _prefix(keys: Column, n: Column, percent: int) -> Column:
     """Two sets at or above the similarity share a key among the first of either: n - ceil(J n) + 1 keys."""
-    return F.slice(keys, 1, (n - F.ceil(n * percent / 100) + 1).cast("int"))
+    first = F.slice(keys, 1, (n - F.ceil(n * percent / 100) + 1).cast("int"))
+    return F.transform(first, lambda k: F.hash(k))  # 32 bits will do to bring sets together
 
 
 def _fits(p: int) -> Column:
@@ -119,7 +119,7 @@ def similar_to_earlier(sets: DataFrame, arrays_of, percent: int) -> DataFrame:
     sets: id, at, n, sig, prefix.  arrays_of: from a frame (id, at) to id, at, n, sig, keys."""
     rows, fits = _exploded(sets, percent), _fits(percent)
     maybe = cut(rows.alias("x").join(rows.alias("y").hint("merge"), fits, "left_semi").select("id", "at").distinct())
-    targets = rows.join(maybe, ["id", "at"], "left_semi")
+    targets = _exploded(cut(sets.join(maybe, ["id", "at"], "left_semi")), percent)
     partners = rows.alias("y").join(targets.alias("x").hint("merge"), fits, "left_semi").select("id", "at")
     wanted = cut(partners.union(maybe).distinct())
     whole = cut(arrays_of(wanted))
@@ -127,7 +127,7 @@ def similar_to_earlier(sets: DataFrame, arrays_of, percent: int) -> DataFrame:
     y = _exploded(whole, percent, "keys").alias("y")
     common = F.size(F.array_intersect("x.keys", "y.keys"))
     same = fits & ((100 + percent) * common >= percent * (F.col("x.n") + F.col("y.n")))
-    return x.join(y.hint("merge"), same, "left_semi").select("id", "at").distinct()
+    return cut(x.join(y.hint("merge"), same, "left_semi").select("id", "at").distinct())
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8) -> DataFrame:
@@ -135,8 +135,7 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     percent = round(100 * similarity)
     slim = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).filter("id is not null and text is not null")
     ranks = cut(word_ranks(slim))
-    sized = line_sets(slim, ranks).withColumn("n", F.size("keys"))
-    found = sized.select(
+    found = line_sets(_lines(slim), ranks).withColumn("n", F.size("keys")).select(
         "id",
         "at",
         F.xxhash64("keys").alias("k1"),
@@ -145,21 +144,26 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         _parity(F.col("keys")).alias("sig"),
         _prefix(F.col("keys"), F.col("n"), percent).alias("prefix"),
     )
+    found = found.persist(StorageLevel.DISK_ONLY)
     distinct = found.groupBy("k1", "k2").agg(
         F.min(F.struct("id", "at")).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefix").alias("prefix"), F.count("*").alias("times")
     )
     distinct = cut(distinct.select("k1", "k2", "times", "first.id", "first.at", "n", "sig", "prefix"))
+    lines = cut(found.select("id", "at", "k1", "k2"))
+    found.unpersist()
 
     def arrays_of(wanted: DataFrame) -> DataFrame:
-        some = slim.join(wanted.select("id").distinct(), "id", "left_semi")
+        slot = lambda: _bucket(F.xxhash64("id", "at"))
+        there = cut(_slots(wanted.select(slot().alias("b"), F.lit(1).cast("byte").alias("v")).distinct()))
+        some = _lines(slim).filter(F.get(there.scalar(), slot().cast("int")) == 1)  # few others pass; the join drops them
         again = line_sets(some, ranks).join(wanted, ["id", "at"], "left_semi")
         return again.select("id", "at", F.size("keys").alias("n"), _parity(F.col("keys")).alias("sig"), "keys")
 
-    beaten = similar_to_earlier(distinct, arrays_of, percent).withColumn("beaten", F.lit(True))
-    verdict = distinct.join(beaten, ["id", "at"], "left").filter("beaten or times > 1")
+    beaten = similar_to_earlier(distinct.select("id", "at", "n", "sig", "prefix"), arrays_of, percent).withColumn("beaten", F.lit(True))
+    verdict = distinct.select("k1", "k2", "times", "id", "at").join(beaten, ["id", "at"], "left").filter("beaten or times > 1")
     verdict = verdict.select("k1", "k2", F.col("id").alias("id0"), F.col("at").alias("at0"), F.coalesce("beaten", F.lit(False)).alias("beaten"))
-    gone = found.select("id", "at", "k1", "k2").join(verdict, ["k1", "k2"]).filter("beaten or id <> id0 or at <> at0")
-    return gone.groupBy(F.col("id").alias(id_col)).agg(F.sort_array(F.collect_set("at")).alias("removed"))
+    gone = lines.join(verdict, ["k1", "k2"]).filter("beaten or id <> id0 or at <> at0")
+    return cut(gone.groupBy(F.col("id").alias(id_col)).agg(F.sort_array(F.collect_set("at")).alias("removed")))
 
 
 def without_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
