@@ -12,9 +12,9 @@ Plan, all of it DataFrame expressions:
 2. Each line becomes a sorted array of word keys (rarity, then hash), and equal sets become
    one row with their first occurrence.
 3. The prefix of every set is exploded.  A left semi join on the key, with length, position
-   and bitmap conditions inside the join, leaves the sets that may match an earlier one: a
-   set leaves the join once per key at most, however many partners it has.
-4. Only for those a second semi join checks the Jaccard similarity on whole arrays.
+   and bitmap conditions inside the join, leaves the sets that may match another: a set
+   leaves the join once per key at most, however many partners it has.
+4. Only among those a second semi join checks order and Jaccard similarity on whole arrays.
 
 The bitmap holds, for 64 hash classes, the parity of the set's words in the class; two sets
 differ in at least as many words as their bitmaps differ in bits.
@@ -26,17 +26,24 @@ their text.
 
 from __future__ import annotations
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ajx.llm.common import cut, table
+from ajx.llm.common import cut, stash, table
 
 BUCKETS_LOG2 = 20
 PER_BLOCK = 4096
 SPACE = r"[\x20\x09-\x0D]+"
 
 
+def _words(line: Column) -> Column:
+    """Split at white space; a text with no other white space than the space goes the short way."""
+    other = F.lit(False)
+    for c in "\t\n\x0b\x0c\r":
+        other = other | F.contains(line, F.lit(c))
+    return F.when(other, F.split(line, SPACE)).otherwise(F.split(line, " "))
+
+
 def _bucket(h: Column) -> Column:
     return F.shiftrightunsigned(h, 64 - BUCKETS_LOG2)
 
@@ -54,7 +61,7 @@ def _slots(values: DataFrame) -> DataFrame:
 def word_ranks(texts: DataFrame) -> DataFrame:
     """One row, an array with a rank from 0 to 120 for every hash bucket, growing with the count of words in it."""
     counts = (
-        texts.select(F.explode(F.split("text", SPACE)).alias("w"))
+        texts.select(F.explode(_words(F.replace("text", F.lit("\n"), F.lit(" ")))).alias("w"))
         .select(_bucket(F.xxhash64("w")).alias("b"))
         .groupBy("b")
         .agg(F.count("*").alias("n"))
@@ -75,7 +82,7 @@ def line_sets(lines: DataFrame, ranks: DataFrame) -> DataFrame:
         rank = F.get("ranks", _bucket(h).cast("int"))
         return F.coalesce(F.shiftleft(rank.cast("long"), 56).bitwiseOR(h.bitwiseAND(F.lit(low))), F.lit(0))
 
-    words = F.array_remove(F.split("line", SPACE), "")
+    words = F.array_remove(_words(F.col("line")), "")
     hashed = lines.select("id", "at", ranks.scalar().alias("ranks"), F.transform(words, lambda w: F.xxhash64(w)).alias("hs"))
     return hashed.select("id", "at", F.sort_array(F.array_distinct(F.transform("hs", key))).alias("keys"))
 
@@ -96,11 +103,11 @@ def _prefix(keys: Column, n: Column, percent: int) -> Column:
 
 
 def _fits(p: int) -> Column:
-    """Same key, y earlier than x, and no bound rules the pair out.  With o common words of n and m, J >= p/100 is (100 + p) o >= p (n + m)."""
+    """Same key, different sets, and no bound rules the pair out.  With o common words of n and m, J >= p/100 is (100 + p) o >= p (n + m)."""
     both = F.col("x.n") + F.col("y.n")
     return (
         (F.col("x.key") == F.col("y.key"))
-        & ((F.col("y.id") < F.col("x.id")) | ((F.col("y.id") == F.col("x.id")) & (F.col("y.at") < F.col("x.at"))))
+        & ((F.col("y.id") != F.col("x.id")) | (F.col("y.at") != F.col("x.at")))
         & (100 * F.col("y.n") >= p * F.col("x.n"))
         & (100 * F.col("x.n") >= p * F.col("y.n"))
         & ((100 + p) * F.least(F.col("x.n") - F.col("x.i"), F.col("y.n") - F.col("y.i")) >= p * both)
@@ -118,16 +125,12 @@ def similar_to_earlier(sets: DataFrame, arrays_of, percent: int) -> DataFrame:
 
     sets: id, at, n, sig, prefix.  arrays_of: from a frame (id, at) to id, at, n, sig, keys."""
     rows, fits = _exploded(sets, percent), _fits(percent)
-    maybe = cut(rows.alias("x").join(rows.alias("y").hint("merge"), fits, "left_semi").select("id", "at").distinct())
-    targets = _exploded(cut(sets.join(maybe, ["id", "at"], "left_semi")), percent)
-    partners = rows.alias("y").join(targets.alias("x").hint("merge"), fits, "left_semi").select("id", "at")
-    wanted = cut(partners.union(maybe).distinct())
-    whole = cut(arrays_of(wanted))
-    x = _exploded(whole.join(maybe, ["id", "at"], "left_semi"), percent, "keys").alias("x")
-    y = _exploded(whole, percent, "keys").alias("y")
+    wanted = stash(rows.alias("x").join(rows.alias("y").hint("merge"), fits, "left_semi").select("id", "at").distinct())
+    whole = _exploded(stash(arrays_of(wanted)), percent, "keys")
+    earlier = (F.col("y.id") < F.col("x.id")) | ((F.col("y.id") == F.col("x.id")) & (F.col("y.at") < F.col("x.at")))
     common = F.size(F.array_intersect("x.keys", "y.keys"))
-    same = fits & ((100 + percent) * common >= percent * (F.col("x.n") + F.col("y.n")))
-    return cut(x.join(y.hint("merge"), same, "left_semi").select("id", "at").distinct())
+    same = fits & earlier & ((100 + percent) * common >= percent * (F.col("x.n") + F.col("y.n")))
+    return stash(whole.alias("x").join(whole.alias("y").hint("merge"), same, "left_semi").select("id", "at").distinct())
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8) -> DataFrame:
@@ -144,13 +147,11 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         _parity(F.col("keys")).alias("sig"),
         _prefix(F.col("keys"), F.col("n"), percent).alias("prefix"),
     )
-    found = found.persist(StorageLevel.DISK_ONLY)
+    found = cut(found)
     distinct = found.groupBy("k1", "k2").agg(
         F.min(F.struct("id", "at")).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefix").alias("prefix"), F.count("*").alias("times")
     )
-    distinct = cut(distinct.select("k1", "k2", "times", "first.id", "first.at", "n", "sig", "prefix"))
-    lines = cut(found.select("id", "at", "k1", "k2"))
-    found.unpersist()
+    distinct = stash(distinct.select("k1", "k2", "times", "first.id", "first.at", "n", "sig", "prefix"))
 
     def arrays_of(wanted: DataFrame) -> DataFrame:
         slot = lambda: _bucket(F.xxhash64("id", "at"))
@@ -162,8 +163,8 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     beaten = similar_to_earlier(distinct.select("id", "at", "n", "sig", "prefix"), arrays_of, percent).withColumn("beaten", F.lit(True))
     verdict = distinct.select("k1", "k2", "times", "id", "at").join(beaten, ["id", "at"], "left").filter("beaten or times > 1")
     verdict = verdict.select("k1", "k2", F.col("id").alias("id0"), F.col("at").alias("at0"), F.coalesce("beaten", F.lit(False)).alias("beaten"))
-    gone = lines.join(verdict, ["k1", "k2"]).filter("beaten or id <> id0 or at <> at0")
-    return cut(gone.groupBy(F.col("id").alias(id_col)).agg(F.sort_array(F.collect_set("at")).alias("removed")))
+    gone = found.select("id", "at", "k1", "k2").join(verdict, ["k1", "k2"]).filter("beaten or id <> id0 or at <> at0")
+    return stash(gone.groupBy(F.col("id").alias(id_col)).agg(F.sort_array(F.collect_set("at")).alias("removed")))
 
 
 def without_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
