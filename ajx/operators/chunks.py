@@ -16,17 +16,17 @@ CHUNK = "_ck"
 
 
 def degrees(df: DataFrame, v: str, ctx: tuple[str, ...] = ()) -> DataFrame:
-    return df.groupBy(*ctx, v).agg(F.count("*").alias("n")).filter(F.col(v).isNotNull())
+    return df.groupBy(*ctx, v).agg(F.count("*").alias("_n")).filter(F.col(v).isNotNull())
 
 
 def heavy_values(df: DataFrame, v: str, mem: int, ctx: tuple[str, ...] = ()) -> DataFrame:
-    """(ctx.., v, n) of the heavy values; at most #df / mem rows."""
-    return degrees(df, v, ctx).filter(F.col("n") >= mem)
+    """(ctx.., v, _n) of the heavy values; at most #df / mem rows."""
+    return degrees(df, v, ctx).filter(F.col("_n") >= mem)
 
 
 def split_heavy_light(df: DataFrame, v: str, mem: int, ctx: tuple[str, ...] = ()) -> tuple[DataFrame, DataFrame]:
     """Tuples with a heavy value, and those without (null among them)."""
-    hot, on = heavy_values(df, v, mem, ctx).drop("n"), [*ctx, v]
+    hot, on = heavy_values(df, v, mem, ctx).drop("_n"), [*ctx, v]
     return df.join(hot, on, "left_semi"), df.join(hot, on, "left_anti")
 
 
@@ -56,11 +56,11 @@ def chunk_plain(df: DataFrame, mem: int, ctx: tuple[str, ...] = (), buckets: int
 
 def light_map(df: DataFrame, v: str, mem: int, ctx: tuple[str, ...] = (), buckets: int = 1, out: str = CHUNK, n_col: bool = False) -> DataFrame:
     """(ctx.., v, out) for the light values: chunk = tuples in smaller values of the same bucket, divided by mem."""
-    light = degrees(df, v, ctx).filter(F.col("n") < mem).withColumn("_b", F.pmod(F.xxhash64(v), F.lit(buckets)))
+    light = degrees(df, v, ctx).filter(F.col("_n") < mem).withColumn("_b", F.pmod(F.xxhash64(v), F.lit(buckets)))
     order = Window.partitionBy(*ctx, "_b").orderBy(v).rowsBetween(Window.unboundedPreceding, -1)
-    number = F.floor(F.coalesce(F.sum("n").over(order), F.lit(0)) / mem).cast("long")
+    number = F.floor(F.coalesce(F.sum("_n").over(order), F.lit(0)) / mem).cast("long")
     packed = light.withColumn(out, F.col("_b") * F.lit(1 << 40) + number)
-    return packed.select(*ctx, v, out, *(["n"] if n_col else []))
+    return packed.select(*ctx, v, out, *(["_n"] if n_col else []))
 
 
 def chunk_light(df: DataFrame, v: str, mem: int, ctx: tuple[str, ...] = (), buckets: int = 1, out: str = CHUNK) -> DataFrame:

@@ -37,8 +37,8 @@ def io_naive3(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int, block: int)
 
 def io_pair_hybrid(r1: DataFrame, r2: DataFrame, v: str, mem: int, block: int, passes: int = 1) -> DataFrame:
     """Sorting both, chunks of one side against scans of the other for values heavy on both, one pass over the rest."""
-    a, b = degrees(r1, v).withColumnRenamed("n", "a"), degrees(r2, v).withColumnRenamed("n", "b")
-    t = a.join(b, v, "full").select(F.coalesce("a", F.lit(0)).alias("a"), F.coalesce("b", F.lit(0)).alias("b"))
+    a, b = degrees(r1, v).withColumnRenamed("_n", "_a"), degrees(r2, v).withColumnRenamed("_n", "_b")
+    t = a.join(b, v, "full").select(F.coalesce("_a", F.lit(0)).alias("a"), F.coalesce("_b", F.lit(0)).alias("b"))
     hot = (F.col("a") >= mem) & (F.col("b") >= mem)
     sums = t.agg(
         _sum("a").alias("na"), _sum("b").alias("nb"),
@@ -51,30 +51,30 @@ def io_pair_hybrid(r1: DataFrame, r2: DataFrame, v: str, mem: int, block: int, p
 
 def io_line3(r1: DataFrame, r2: DataFrame, r3: DataFrame, v2: str, v3: str, mem: int, block: int) -> DataFrame:
     """(heavy, light, io): per heavy value its middle rows met r3, stored, read by each chunk; per light chunk one pass over r3."""
-    hot = degrees(r1, v2).filter(F.col("n") >= mem).withColumnRenamed("n", "n1")
-    n2 = degrees(r2, v2).withColumnRenamed("n", "n2")
-    met = r2.join(r3, v3).groupBy(v2).agg(F.count("*").alias("met"))
-    n3 = _n(r3, "n3")
+    hot = degrees(r1, v2).filter(F.col("_n") >= mem).withColumnRenamed("_n", "_n1")
+    n2 = degrees(r2, v2).withColumnRenamed("_n", "_n2")
+    met = r2.join(r3, v3).groupBy(v2).agg(F.count("*").alias("_met"))
+    n3 = _n(r3, "_n3")
     t = hot.join(n2, v2, "left").join(met, v2, "left").na.fill(0).crossJoin(n3)
     per = (
-        sc(F.col("n2"), block) + sc(F.col("n3"), block) + sc(F.col("met"), block) + sc(F.col("n1"), block)
-        + F.ceil(F.col("n1") / mem) * sc(F.col("met"), block)
+        sc(F.col("_n2"), block) + sc(F.col("_n3"), block) + sc(F.col("_met"), block) + sc(F.col("_n1"), block)
+        + F.ceil(F.col("_n1") / mem) * sc(F.col("_met"), block)
     )
     heavy = t.agg(_sum(per).alias("heavy"))
     where = light_map(r1, v2, mem, n_col=True)
-    chunk = where.groupBy("_ck").agg(F.sum("n").alias("n1"))
-    inner = where.join(degrees(r2, v2).withColumnRenamed("n", "k"), v2).groupBy("_ck").agg(F.sum("k").alias("n2"))
+    chunk = where.groupBy("_ck").agg(F.sum("_n").alias("_n1"))
+    inner = where.join(degrees(r2, v2).withColumnRenamed("_n", "_k"), v2).groupBy("_ck").agg(F.sum("_k").alias("_n2"))
     u = chunk.join(inner, "_ck", "left").na.fill(0).crossJoin(n3)
-    light = u.agg(_sum(sc(F.col("n2"), block) + sc(F.col("n3"), block)).alias("loops"), _sum("n1").alias("n1"))
-    light = light.crossJoin(_n(r2, "all2")).select((F.col("loops") + sc(F.col("n1"), block) + sc(F.col("all2"), block)).cast("long").alias("light"))
+    light = u.agg(_sum(sc(F.col("_n2"), block) + sc(F.col("_n3"), block)).alias("loops"), _sum("_n1").alias("_n1"))
+    light = light.crossJoin(_n(r2, "all2")).select((F.col("loops") + sc(F.col("_n1"), block) + sc(F.col("all2"), block)).cast("long").alias("light"))
     return heavy.crossJoin(light).select("heavy", "light", (F.col("heavy") + F.col("light")).alias("io"))
 
 
 def io_pivot_loops(left: DataFrame, right: DataFrame, pair: list[str], mem: int, block: int) -> DataFrame:
     """The loops per middle tuple of the pivot method, with writing and sorting both stored sides."""
-    a = left.groupBy(*pair).agg(F.count("*").alias("a"))
-    b = right.groupBy(*pair).agg(F.count("*").alias("b"))
-    s = a.join(b, pair).agg(_sum(sc(F.col("a"), block) + F.ceil(F.col("a") / mem) * sc(F.col("b"), block)).alias("loops"))
+    a = left.groupBy(*pair).agg(F.count("*").alias("_a"))
+    b = right.groupBy(*pair).agg(F.count("*").alias("_b"))
+    s = a.join(b, pair).agg(_sum(sc(F.col("_a"), block) + F.ceil(F.col("_a") / mem) * sc(F.col("_b"), block)).alias("loops"))
     t = s.crossJoin(_n(left, "ns")).crossJoin(_n(right, "nt"))
     return t.select((F.col("loops") + 2 * sc(F.col("ns"), block) + 2 * sc(F.col("nt"), block)).cast("long").alias("io"))
 

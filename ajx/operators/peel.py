@@ -64,11 +64,11 @@ def measure(q: JoinQuery, rels: Rels, mem: int) -> Statistics:
             if v is None:
                 parts.append(rels[r.name].agg(F.lit(r.name).alias("rel"), F.lit("").alias("v"), F.count("*").alias("n"), F.lit(0).cast("long").alias("h"), F.lit(0).cast("long").alias("d")))
                 continue
-            deg = rels[r.name].groupBy(v).agg(F.count("*").alias("k"))
+            deg = rels[r.name].groupBy(v).agg(F.count("*").alias("_k"))
             parts.append(
                 deg.agg(
-                    F.lit(r.name).alias("rel"), F.lit(v).alias("v"), F.coalesce(F.sum("k"), F.lit(0)).alias("n"),
-                    F.count(F.when(F.col("k") >= mem, 1)).alias("h"), F.count("*").alias("d"),
+                    F.lit(r.name).alias("rel"), F.lit(v).alias("v"), F.coalesce(F.sum("_k"), F.lit(0)).alias("n"),
+                    F.count(F.when(F.col("_k") >= mem, 1)).alias("h"), F.count("*").alias("d"),
                 )
             )
     union = parts[0]
@@ -139,7 +139,7 @@ class Peeler:
         level = self.depth
         done = []
         if not all_hot:
-            done.append(self.light(q, rels, e, v, f"_c{level}", mem if hot or not self.conf.skew else mem))
+            done.append(self.light(q, rels, e, v, f"_c{level}", mem, bool(hot)))
         if hot:
             done.append(self.heavy(q, rels, e, v, f"_h{level}", f"_c{level}"))
         out = done[0]
@@ -149,11 +149,10 @@ class Peeler:
             out = replace(out, df=out.df.unionByName(other.df))
         return out
 
-    def light(self, q: JoinQuery, rels: dict[str, Tagged], e: str, v: str, ck: str, mem: int) -> Tagged:
+    def light(self, q: JoinQuery, rels: dict[str, Tagged], e: str, v: str, ck: str, mem: int, split: bool) -> Tagged:
+        """Without a heavy branch beside it, values of any size are packed whole."""
         leaf = rels[e]
-        hot_here = self.stats.heavy.get((e, v), 1) > 0 and self.conf.skew and self.branches <= self.conf.max_branches
-        limit = mem if hot_here else 1 << 62  # with no heavy branch, values of any size are packed whole
-        where = light_map(leaf.df, v, limit, leaf.ctx, self.conf.buckets, ck) if hot_here else self.packed(leaf, v, mem, ck)
+        where = light_map(leaf.df, v, mem, leaf.ctx, self.conf.buckets, ck) if split else self.packed(leaf, v, mem, ck)
         inner = dict(rels)
         for n in neighbours(q, e):
             inner[n] = self.tag(rels[n], Tagged(where, frozenset({v}), (*leaf.ctx, ck)))
@@ -174,7 +173,7 @@ class Peeler:
     def heavy(self, q: JoinQuery, rels: dict[str, Tagged], e: str, v: str, hv: str, ck: str) -> Tagged:
         """The value moves into the context, so v leaves the query and what it held together may fall apart."""
         leaf, mem = rels[e], self.conf.mem_tuples
-        values = heavy_values(leaf.df, v, mem, leaf.ctx).drop("n")
+        values = heavy_values(leaf.df, v, mem, leaf.ctx).drop("_n")
         inner = dict(rels)
         for n in neighbours(q, e):
             t = self.tag(rels[n], Tagged(values, frozenset({v}), leaf.ctx))
