@@ -31,26 +31,20 @@ from ajx.llm.common import held_out, table
 LETTERS = re.compile(r"[^\W\d_]+").findall
 SAMPLE_ROWS, MIN_COUNT, ORDER = 2000, 3, 4
 SMOOTH, BACKOFF, SHARPEN = 0.5, math.log(0.4), 12
-CACHE = 400_000
+CACHE = 100_000
 
 
 class Model:
-    """langs, words and grams: each key has one row of log frequencies, a value for each language."""
+    """langs, and for words and n-grams a dictionary into the rows of `table`, one column of log frequencies a language."""
 
-    def __init__(self, langs: list[str], words: dict[str, np.ndarray], grams: dict[str, np.ndarray], order: int):
-        self.langs, self.words, self.grams, self.order = langs, words, grams, order
-        self.cache: dict[str, np.ndarray] = {}
+    def __init__(self, langs: list[str], words: dict[str, int], grams: dict[str, int], table: np.ndarray, order: int):
+        self.langs, self.words, self.grams, self.table, self.order = langs, words, grams, table, order
+        self.cache: dict[str, int] = {}
+        self.cached = np.zeros((0, len(langs)))
         self.unknown = np.full(len(langs), math.log(1e-6))
 
-    def word(self, w: str) -> np.ndarray:
-        row = self.words.get(w)
-        if row is None:
-            row = self.cache.get(w)
-        if row is None:
-            if len(self.cache) >= CACHE:
-                self.cache.clear()
-            row = self.cache[w] = self.backed_off(w)
-        return row
+    def parts(self):
+        return self.langs, self.words, self.grams, self.table, self.order
 
     def backed_off(self, w: str) -> np.ndarray:
         padded, at, total, pieces = f"^{w}$", 0, np.zeros(len(self.langs)), 0
@@ -58,7 +52,7 @@ class Model:
             for n in range(min(self.order, len(padded) - at), 0, -1):
                 row = self.grams.get(padded[at : at + n])
                 if row is not None:
-                    total += row + BACKOFF * (self.order - n)
+                    total += self.table[row] + BACKOFF * (self.order - n)
                     break
             else:
                 n, total = 1, total + self.unknown
@@ -66,14 +60,36 @@ class Model:
             at += max(1, n - 1)
         return total / max(1, pieces)
 
+    def rows(self, words) -> np.ndarray:
+        """A row of scores for each word; rows of unknown words are kept for next time, up to CACHE of them."""
+        if len(self.cache) + len(words) > CACHE:
+            self.cache.clear()
+        if not len(self.cached) or len(self.cache) + len(words) > len(self.cached):
+            self.cached = np.concatenate([self.cached[: len(self.cache)], np.zeros((max(CACHE, len(words)), len(self.langs)))])
+        known, cache, first = self.words, self.cache, len(self.table)
+        index = []
+        for w in words:
+            i = known.get(w)
+            if i is None:
+                i = cache.get(w)
+                if i is None:
+                    i = cache[w] = len(cache)
+                    self.cached[i] = self.backed_off(w)
+                i += first
+            index.append(i)
+        at = np.array(index)
+        out = np.empty((len(at), len(self.langs)))
+        old = at < first
+        out[old], out[~old] = self.table[at[old]], self.cached[at[~old] - first]
+        return out
+
     def predict(self, text: str | None) -> tuple[str, float]:
         text = (text or "").lower()
         counts = Counter(LETTERS(text))
         if not counts or not self.langs or not any(map(str.isalpha, text)):
             return "und", 0.0
-        rows = np.array([self.word(w) for w in counts])
         n = np.fromiter(counts.values(), np.float64, len(counts))
-        mean = n @ rows / n.sum()
+        mean = n @ self.rows(counts) / n.sum()
         z = np.exp(min(SHARPEN, n.sum()) * (mean - mean.max()))
         best = int(mean.argmax())
         return self.langs[best], float(z[best] / z.sum())
@@ -91,13 +107,15 @@ def train(word_counts: dict[str, Counter], order: int = ORDER, min_count: int =
                 for at in range(len(padded) - n + 1):
                     grams[padded[at : at + n]][i] += c
     totals = np.array([max(1, sum(word_counts[lang].values())) for lang in langs], float)
-    words = {w: np.log((c + SMOOTH) / (totals + SMOOTH * len(seen))) for w, c in seen.items() if c.sum() >= min_count}
+    words = {w: c for w, c in seen.items() if c.sum() >= min_count}
     by_length: dict[int, np.ndarray] = defaultdict(lambda: np.zeros(len(langs)))
     for g, c in grams.items():
         by_length[len(g)] += c
     kept = {g: c for g, c in grams.items() if c.sum() >= min_count}
-    logs = {g: np.log((c + SMOOTH) / (by_length[len(g)] + SMOOTH * len(kept))) for g, c in kept.items()}
-    return Model(langs, words, logs, order)
+    logs = [np.log((c + SMOOTH) / (totals + SMOOTH * len(seen))) for c in words.values()]
+    logs += [np.log((c + SMOOTH) / (by_length[len(g)] + SMOOTH * len(kept))) for g, c in kept.items()]
+    table = np.array(logs) if logs else np.zeros((0, len(langs)))
+    return Model(langs, {w: i for i, w in enumerate(words)}, {g: len(words) + i for i, g in enumerate(kept)}, table, order)
 
 
 def labelled_sample(docs: DataFrame, id_col: str, lang_col: str, rows: int) -> DataFrame:
@@ -128,7 +146,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
 
 def identify(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
     """The columns `keep`, lang_pred and lang_score.  The model's size is bounded by its sample, so it is broadcast."""
-    shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.words, model.grams, model.order))
+    shared = docs.sparkSession.sparkContext.broadcast(model.parts())
 
     @F.pandas_udf("struct<lang_pred string, lang_score double>")
     def predict(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
