@@ -40,6 +40,7 @@ def release(spark: SparkSession) -> None:
 def cut(df: DataFrame) -> DataFrame:
     """Materialise in the shared checkpoint folder, so that a lost executor costs no recomputation."""
     ensure_checkpoint_dir(df.sparkSession)
+    release(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
@@ -48,6 +49,6 @@ def stash(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/stash-{uuid.uuid4().hex}"
-    df.write.parquet(path)
     release(spark)
+    df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

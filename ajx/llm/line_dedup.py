@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from ajx.llm.common import cut, stash, table
 
-BUCKETS_LOG2 = 20
+BUCKETS_LOG2 = 19
 PER_BLOCK = 4096
 SPACE = r"[\x20\x09-\x0D]+"
 
