@@ -163,7 +163,7 @@ add("peel_lollipop_core0", *on("lollipop", peeled(["PB", "SM"], LARGE), "groups"
 add("peel_lollipop_coren", *on("lollipop", peeled(["CX"], LARGE), "groups", "x"))
 add("peel_dumbbell", *on("dumbbell", lambda w, r: special.dumbbell_join(w.q, r, LARGE), "groups", "y"))
 add("peel_shared", *on("shared", peeled("first", SMALL)))
-add("peel_island", *on("island", peeled("first", EmitConf(2, 1)), "groups", "n"))
+add("peel_island", *on("island", peeled("first", EmitConf(2, 1)), "groups", "s"))
 add("peel_bud", *on("bud", peeled("first")))
 add(
     "peel_bud_payload",
@@ -490,3 +490,40 @@ add(
     base_lw4,
     "WITH " + ", ".join(f"{n} AS (SELECT DISTINCT {', '.join(f'{_lw_cols[a]} AS {a}' for a in attrs)} FROM lineitem)" for n, attrs in _lw.items()) + " SELECT a, b, c, d FROM A NATURAL JOIN B NATURAL JOIN C NATURAL JOIN D",
 )
+
+
+def emit_udaf(s: SparkSession, d: str) -> DataFrame:
+    from ajx.functions.udfs import value_range
+
+    w = workload("l3_region")
+    results = acyclic_join(w.q, w.relations(s, d), MIDDLE).df()
+    return results.groupBy("r").agg(value_range()(F.col("c").cast("double")).alias("spread"))
+
+
+add("emit_udaf_l3", emit_udaf, workload("l3_region").sql("r, CAST(max(c) - min(c) AS DOUBLE) AS spread", "GROUP BY r"))
+
+
+def stream_emit_count(s: SparkSession, d: str) -> DataFrame:
+    """Events as the streamed outer relation of events - customer - nation; the consumer keeps counts per region."""
+    from ajx.streaming.streams import events_stream, stream_emit
+
+    w = workload("l3_fk")
+    rels = w.relations(s, d)
+    q = JoinQuery((RelSpec("EV", frozenset({"e", "c"})), RelSpec("NC", frozenset({"n", "c"})), RelSpec("RN", frozenset({"r", "n"}))))
+    stream = events_stream(s, d).select(F.col("event_id").alias("e"), F.col("user_id").alias("c"))
+    seen: dict[int, int] = {}
+
+    def consume(results: DataFrame, epoch: int) -> None:
+        for row in results.groupBy("r").count().collect():
+            seen[row["r"]] = seen.get(row["r"], 0) + row["count"]
+
+    run = stream_emit(stream, "EV", q, {"NC": rels["NC"], "RN": rels["RN"]}, consume, LARGE)
+    run.awaitTermination()
+    return s.createDataFrame(sorted(seen.items()) or [], "r int, n long")
+
+
+add("stream_emit", stream_emit_count, "SELECT n_regionkey AS r, count(*) AS n FROM events JOIN customer ON user_id = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
+
+from ajx.operators import relops  # noqa: E402
+
+relops.register(add)
