@@ -26,6 +26,8 @@ their text.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -124,13 +126,22 @@ def similar_to_earlier(sets: DataFrame, arrays_of, percent: int) -> DataFrame:
     """(id, at) of the distinct sets with an earlier one at or above the similarity.
 
     sets: id, at, n, sig, prefix.  arrays_of: from a frame (id, at) to id, at, n, sig, keys."""
-    rows, fits = _exploded(sets, percent), _fits(percent)
-    wanted = stash(rows.alias("x").join(rows.alias("y").hint("merge"), fits, "left_semi").select("id", "at").distinct())
+    fits = _fits(percent)
+
+    def pairs(frame: DataFrame, test: Column, slices: int) -> DataFrame:
+        """Keys in slices, one after another: a slice's shuffle files are gone before the next one's come."""
+        parts = []
+        for i in range(slices):
+            some = frame.filter(F.pmod("key", F.lit(slices)) == i)
+            parts.append(stash(some.alias("x").join(some.alias("y").hint("merge"), test, "left_semi").select("id", "at").distinct()))
+        return reduce(DataFrame.unionAll, parts).distinct()
+
+    wanted = stash(pairs(_exploded(sets, percent), fits, 2))
     whole = _exploded(stash(arrays_of(wanted)), percent, "keys")
     earlier = (F.col("y.id") < F.col("x.id")) | ((F.col("y.id") == F.col("x.id")) & (F.col("y.at") < F.col("x.at")))
     common = F.size(F.array_intersect("x.keys", "y.keys"))
     same = fits & earlier & ((100 + percent) * common >= percent * (F.col("x.n") + F.col("y.n")))
-    return stash(whole.alias("x").join(whole.alias("y").hint("merge"), same, "left_semi").select("id", "at").distinct())
+    return stash(pairs(whole, same, 4))
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8) -> DataFrame:
