@@ -436,7 +436,7 @@ literal("families_lollipop_count", "n int", lambda: [(len(families.peel_families
 literal("balance_l5_unbal", "i int, j int", lambda: cover.is_balanced([25, 625, 25, 250, 50])[1], "i, j", "(1,5)")
 literal("balance_split_l6", "k int", lambda: [(cover.balanced_split([4, 2, 4, 4, 2, 4]),)], "k", "(1)")
 literal("packing_line5", "v string", lambda: [(v,) for v in sorted(cover.vertex_packing(line(5)))], "v", "('v1'),('v3'),('v5')")
-literal("dumbbell_rule", "ok boolean", lambda: [(cover.dumbbell_ok(60000, [2000, 100], 14743, 1500, [25, 5]),)], "ok", "(true)")
+literal("dumbbell_rule", "ok boolean", lambda: [(cover.dumbbell_ok(60000, [2000, 100], 14743, 1500, [25, 5]),)], "ok", "(false)")
 
 
 # --- instances: sizes of results and of a telling partial join -------------------------------------
@@ -473,7 +473,7 @@ add(
 add("base_pairwise_stored", *on("l4_region", lambda w, r: baselines.pairwise(w.q, r, stored=True)))
 add("base_pairwise_pipelined", *on("l5_fk", lambda w, r: baselines.pairwise(w.q, r, stored=False), "groups", "r"))
 add("base_pairwise_l5u", *on("l5_unbal", lambda w, r: baselines.pairwise(w.q, r, stored=True)))
-add("base_triangle", *on("triangle", lambda w, r: baselines.pairwise(w.q, r, stored=False, reduce_first=False), "groups", "n"))
+add("base_triangle", *on("triangle", lambda w, r: baselines.pairwise(w.q, r, stored=False, reduce_first=False), "groups", "s"))
 _lw = {"A": ("a", "b", "c"), "B": ("b", "c", "d"), "C": ("a", "c", "d"), "D": ("a", "b", "d")}
 _lw_cols = {"a": "l_returnflag", "b": "l_linestatus", "c": "l_linenumber", "d": "CAST(l_quantity AS INTEGER) % 5"}
 
