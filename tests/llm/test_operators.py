@@ -56,7 +56,7 @@ def test_secret_scan(spark, docs):
         base += [("hex", m.start(), m.end()) for m in re.finditer("[0-9a-f]+", t) if len(m[0]) >= 32]
         base += [("access", m.start(), m.end()) for m in re.finditer("AKIA[A-Z0-9]+", t) if len(m[0]) >= 16]
         assert sorted(base) == sorted((s["kind"], s["start"], s["end"]) for s in r["secret_spans"] if s["kind"] != "entropy")
-    own = "é key Zk3vQ9xT7pLm2RbN8wYc4HdJ6sFg1A end, secret: token = abcdefgh12, aaaaaaaaaaaaaaaaaaaaaaaaaaaaaaa1"
+    own = "é key Zk3vQ9xT7pLm2RbN8wYc4HdJ6sFg1A end, secret: token = abcdefgh12, AAAAAAAAAAAAAAAAAAAAAAAAAAAAAAA1"
     (one,) = secrets.scan_secrets(spark.createDataFrame([(own,)], "text string")).collect()
     assert [(s["kind"], s["hit"]) for s in one["secret_spans"]] == [("entropy", "Zk3vQ9xT7pLm2RbN8wYc4HdJ6sFg1A")]
 
