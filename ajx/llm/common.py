@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import os
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -33,8 +34,10 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
 
 def release(spark: SparkSession) -> None:
     """Let go of shuffle files of finished steps: Spark deletes them when the driver collects what refers to them."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    for _ in range(2):  # what Python lets go of reaches the JVM a moment later
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.4)
 
 
 def cut(df: DataFrame) -> DataFrame:

@@ -30,6 +30,7 @@ from ajx.llm.common import held_out, table
 
 LETTERS = re.compile(r"[^\W\d_]+").findall
 SAMPLE_ROWS, MIN_COUNT, ORDER = 2000, 3, 4
+MAX_LANGS = 10_000
 SMOOTH, BACKOFF, SHARPEN = 0.5, math.log(0.4), 12
 CACHE = 100_000
 
@@ -122,6 +123,8 @@ def labelled_sample(docs: DataFrame, id_col: str, lang_col: str, rows: int) -> D
     """About `rows` labelled rows a language, chosen by a hash of the id; all, where there are fewer."""
     known = docs.filter(F.col(lang_col).isNotNull() & ~held_out(F.col(id_col)))
     rates = known.groupBy(F.col(lang_col).alias("__lang")).agg(F.least(F.lit(1.0), F.lit(float(rows)) / F.count("*")).alias("__rate"))
+    if rates.limit(MAX_LANGS + 1).count() <= MAX_LANGS:
+        rates = F.broadcast(rates)
     draw = F.pmod(F.xxhash64(F.col(id_col), F.lit(11)), F.lit(1_000_000)) < F.col("__rate") * 1_000_000
     return known.join(rates, F.col(lang_col) == F.col("__lang")).filter(draw).drop("__lang", "__rate")
 
