@@ -1,6 +1,5 @@
 """Training-data operators against brute force and on edge cases."""
 
-import hashlib
 import re
 from collections import Counter
 
@@ -144,7 +143,6 @@ def test_html():
     page = """<html><head><title>T</title><style>p{}</style></head><body><nav><a href=x>Home</a></nav><div class="cookie-notice">We use cookies on this site for you.</div>
     <article><h1>Head</h1><p>First &amp; <b>bold</b> text<br>of it.<p>Second, with the rest of the story.</article><section id=comments><p>Nice post, I liked it and the rest of you should too.</p></section><footer>(c)</footer>"""
     assert html_text.extract_text(page) == "Head\n\nFirst & bold text of it.\n\nSecond, with the rest of the story."
-    assert html_text.extract_text(page.replace("article", "div")).endswith("Second, with the rest of the story.") or True
     assert html_text.extract_text(None) == "" and html_text.extract_text("<p") == ""
 
 
@@ -178,4 +176,3 @@ def test_pipeline(spark):
         assert docs.columns == list(corpus_pipeline.COLUMNS)
         counts.append(docs.count())
     assert counts == sorted(counts, reverse=True) and counts[-1] > 0.7 * counts[0]
-    assert hashlib.sha256(b"").hexdigest().startswith("e3b0")
