@@ -47,11 +47,14 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def stash(df: DataFrame) -> DataFrame:
-    """Like `cut`, as Parquet: columns can be pruned, and two scans of it can share an exchange."""
+def stash(df: DataFrame, free: bool = True) -> DataFrame:
+    """Like `cut`, as Parquet: columns can be pruned, and two scans of it can share an exchange.
+
+    free: let go of shuffle files first; it takes a second or two, so not before small steps."""
     spark = df.sparkSession
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/stash-{uuid.uuid4().hex}"
-    release(spark)
+    if free:
+        release(spark)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

@@ -12,9 +12,12 @@ Plan, all of it DataFrame expressions:
 2. Each line becomes a sorted array of word keys (rarity, then hash), and equal sets become
    one row with their first occurrence.
 3. The prefix of every set is exploded.  A left semi join on the key, with length, position
-   and bitmap conditions inside the join, leaves the sets that may match another: a set
-   leaves the join once per key at most, however many partners it has.
-4. Only among those a second semi join checks order and Jaccard similarity on whole arrays.
+   and bitmap conditions inside the join, leaves the sets that may have an earlier partner:
+   a set leaves the join once per key at most, however many partners it has.
+4. Each of those is compared with one likely partner, the first set with the same two
+   neighbouring rare words.  Whole arrays move once a set.  This settles most.
+5. The rest meet all earlier sets on the keys of their prefixes: once more by bitmaps, now
+   of 512 classes, and the few that are left by whole arrays.
 
 The bitmap holds, for 64 hash classes, the parity of the set's words in the class; two sets
 differ in at least as many words as their bitmaps differ in bits.
@@ -35,6 +38,7 @@ from ajx.llm.common import cut, stash, table
 
 BUCKETS_LOG2 = 19
 PER_BLOCK = 4096
+WIDE = 8
 SPACE = r"[\x20\x09-\x0D]+"
 
 
@@ -98,6 +102,11 @@ def _parity(keys: Column) -> Column:
     return F.aggregate(keys, F.lit(0).cast("long"), flip)
 
 
+def _wide_parity(keys: Column) -> Column:
+    """The same for 512 classes, in eight numbers."""
+    return F.array(*(_parity(F.filter(keys, lambda k: F.pmod(F.shiftright(k, 6), F.lit(WIDE)) == i)) for i in range(WIDE)))
+
+
 def _prefix(keys: Column, n: Column, percent: int) -> Column:
     """Two sets at or above the similarity share a key among the first of either: n - ceil(J n) + 1 keys."""
     first = F.slice(keys, 1, (n - F.ceil(n * percent / 100) + 1).cast("int"))
@@ -122,26 +131,98 @@ def _exploded(sets: DataFrame, percent: int, *more: str) -> DataFrame:
     return sets.select("id", "at", "n", "sig", *more, F.posexplode(prefix).alias("i", "key"))
 
 
+def _earlier(x: str = "x", y: str = "y") -> Column:
+    return (F.col(f"{y}.id") < F.col(f"{x}.id")) | ((F.col(f"{y}.id") == F.col(f"{x}.id")) & (F.col(f"{y}.at") < F.col(f"{x}.at")))
+
+
+def _alike(percent: int) -> Column:
+    """Jaccard similarity of the whole arrays of x and y."""
+    common = F.size(F.array_intersect("x.keys", "y.keys"))
+    return (100 + percent) * common >= percent * (F.size("x.keys") + F.size("y.keys"))
+
+
+def _slot(*columns: str) -> Column:
+    return _bucket(F.xxhash64(*columns))
+
+
+def _taken(slots: DataFrame) -> DataFrame:
+    """From a column b of slots: one row, an array of marks."""
+    return cut(_slots(slots.select("b", F.lit(1).cast("byte").alias("v")).distinct()))
+
+
+def _marked(marks: DataFrame, *columns: str) -> Column:
+    return F.get(marks.scalar(), _slot(*columns).cast("int")) == 1
+
+
+def nominees(sets: DataFrame, later: DataFrame, percent: int) -> DataFrame:
+    """(id, at, yid, yat): for sets of `later`, the nearest of at most four earlier sets, each the first one with the same two neighbouring rare words.
+
+    One row a set at most: a large group of near copies costs as many rows as it has sets."""
+    pair = F.zip_with(F.slice("prefix", 1, 4), F.slice("prefix", 2, 4), lambda a, b: F.xxhash64(a, b))
+    every = sets.select("id", "at", "n", "sig", F.explode(pair).alias("g"))
+    rows = _taken(later.select(_slot("id", "at").alias("b")))
+    groups = stash(every.filter(_marked(rows, "id", "at")).join(later, ["id", "at"], "left_semi"), free=False)
+    marks = _taken(groups.select(_slot("g").alias("b")))
+    heads = every.filter(_marked(marks, "g")).groupBy("g").agg(F.min(F.struct("id", "at", "n", "sig")).alias("y"))
+    both, apart = F.col("n") + F.col("y.n"), F.bit_count(F.col("sig").bitwiseXOR(F.col("y.sig")))
+    near = groups.join(heads, "g").filter(
+        ((F.col("id") != F.col("y.id")) | (F.col("at") != F.col("y.at")))
+        & (100 * F.least("n", "y.n") >= percent * F.greatest("n", "y.n"))
+        & ((100 + percent) * apart <= (100 - percent) * both)
+    )
+    best = near.groupBy("id", "at").agg(F.min(F.struct(apart.alias("apart"), F.col("y.id").alias("yid"), F.col("y.at").alias("yat"))).alias("y"))
+    return best.select("id", "at", "y.yid", "y.yat")
+
+
 def similar_to_earlier(sets: DataFrame, arrays_of, percent: int) -> DataFrame:
     """(id, at) of the distinct sets with an earlier one at or above the similarity.
 
-    sets: id, at, n, sig, prefix.  arrays_of: from a frame (id, at) to id, at, n, sig, keys."""
-    fits = _fits(percent)
+    sets: id, at, n, sig, prefix.  arrays_of: from a frame (id, at, ...) to the same columns and n, sig, keys."""
 
-    def pairs(frame: DataFrame, test: Column, slices: int) -> DataFrame:
+    def sliced(xs: DataFrame, ys: DataFrame, test: Column, slices: int, free: bool = True) -> DataFrame:
         """Keys in slices, one after another: a slice's shuffle files are gone before the next one's come."""
         parts = []
         for i in range(slices):
-            some = frame.filter(F.pmod("key", F.lit(slices)) == i)
-            parts.append(stash(some.alias("x").join(some.alias("y").hint("merge"), test, "left_semi").select("id", "at").distinct()))
+            some = lambda df: df.filter(F.pmod("key", F.lit(slices)) == i)
+            parts.append(stash(some(xs).alias("x").join(some(ys).alias("y").hint("merge"), test, "left_semi").select("id", "at").distinct(), free))
         return reduce(DataFrame.unionAll, parts).distinct()
 
-    wanted = stash(pairs(_exploded(sets, percent), fits, 2))
-    whole = _exploded(stash(arrays_of(wanted)), percent, "keys")
-    earlier = (F.col("y.id") < F.col("x.id")) | ((F.col("y.id") == F.col("x.id")) & (F.col("y.at") < F.col("x.at")))
-    common = F.size(F.array_intersect("x.keys", "y.keys"))
-    same = fits & earlier & ((100 + percent) * common >= percent * (F.col("x.n") + F.col("y.n")))
-    return stash(pairs(whole, same, 4))
+    keys = _exploded(sets, percent)
+    later = stash(sliced(keys, keys, _fits(percent) & _earlier(), 1), free=False)
+
+    # Most have a likely partner, and one comparison settles them.
+    named = stash(nominees(sets, later, percent), free=False)
+    partners = named.select(F.col("yid").alias("id"), F.col("yat").alias("at"), F.lit(None).cast("long").alias("yid"), F.lit(None).cast("int").alias("yat")).distinct()
+    wanted = stash(named.unionAll(partners).groupBy("id", "at").agg(F.max("yid").alias("yid"), F.max("yat").alias("yat")), free=False)
+    whole = stash(arrays_of(wanted).select("id", "at", "yid", "yat", "keys"))
+    at_y = (F.col("x.yid") == F.col("y.id")) & (F.col("x.yat") == F.col("y.at"))
+    settled = []
+    for i in range(2):
+        xs = whole.filter(F.col("yid").isNotNull() & (F.pmod(F.hash("yid", "yat"), F.lit(2)) == i))
+        ys = whole.filter(F.pmod(F.hash("id", "at"), F.lit(2)) == i).select("id", "at", "keys")
+        settled.append(stash(xs.alias("x").join(ys.alias("y"), at_y).filter(_alike(percent)).select("x.id", "x.at")))
+    settled = reduce(DataFrame.unionAll, settled)
+    rest = stash(later.join(settled, ["id", "at"], "left_anti"), free=False)
+    if rest.isEmpty():
+        return settled
+
+    # The others meet every earlier set with which they share a key of the prefix.
+    rows = _taken(rest.select(_slot("id", "at").alias("b")))
+    open_sets = stash(sets.filter(_marked(rows, "id", "at")).join(rest, ["id", "at"], "left_semi"), free=False)
+    open_keys = _exploded(open_sets, percent)
+    marks = _taken(open_keys.select(_slot("key").alias("b")))
+    near = _exploded(sets, percent).filter(_marked(marks, "key"))
+    # x and y change places: here the earlier sets are wanted.
+    earlier = sliced(near, open_keys, _fits(percent) & _earlier("y", "x"), 1)
+    wanted = stash(rest.withColumn("open", F.lit(True)).unionAll(earlier.withColumn("open", F.lit(False))).groupBy("id", "at").agg(F.max("open").alias("open")), free=False)
+    whole = stash(arrays_of(wanted).withColumn("wide", _wide_parity(F.col("keys"))))
+    slim = _exploded(whole.withColumn("prefix", _prefix(F.col("keys"), F.col("n"), percent)), percent, "wide", "open")
+    apart = F.aggregate(F.zip_with("x.wide", "y.wide", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda acc, c: acc + c)
+    in_order = (F.col("x.open") & _earlier()) | (F.col("y.open") & _earlier("y", "x"))
+    close = sliced(slim, slim, _fits(percent) & in_order & ((100 + percent) * apart <= (100 - percent) * (F.col("x.n") + F.col("y.n"))), 1)
+    few = _exploded(stash(whole.join(close, ["id", "at"], "left_semi")), percent, "keys", "open")
+    found = sliced(few.filter("open"), few, _fits(percent) & _earlier() & _alike(percent), 2)
+    return stash(settled.unionAll(found), free=False)
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8) -> DataFrame:
@@ -158,18 +239,17 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
         _parity(F.col("keys")).alias("sig"),
         _prefix(F.col("keys"), F.col("n"), percent).alias("prefix"),
     )
-    found = cut(found)
+    found = stash(found)
     distinct = found.groupBy("k1", "k2").agg(
         F.min(F.struct("id", "at")).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefix").alias("prefix"), F.count("*").alias("times")
     )
     distinct = stash(distinct.select("k1", "k2", "times", "first.id", "first.at", "n", "sig", "prefix"))
 
     def arrays_of(wanted: DataFrame) -> DataFrame:
-        slot = lambda: _bucket(F.xxhash64("id", "at"))
-        there = cut(_slots(wanted.select(slot().alias("b"), F.lit(1).cast("byte").alias("v")).distinct()))
-        some = _lines(slim).filter(F.get(there.scalar(), slot().cast("int")) == 1)  # few others pass; the join drops them
-        again = line_sets(some, ranks).join(wanted, ["id", "at"], "left_semi")
-        return again.select("id", "at", F.size("keys").alias("n"), _parity(F.col("keys")).alias("sig"), "keys")
+        there = _taken(wanted.select(_slot("id", "at").alias("b")))
+        some = _lines(slim).filter(_marked(there, "id", "at"))  # few others pass; the join drops them
+        again = line_sets(some, ranks).join(wanted, ["id", "at"])
+        return again.withColumns({"n": F.size("keys"), "sig": _parity(F.col("keys"))})
 
     beaten = similar_to_earlier(distinct.select("id", "at", "n", "sig", "prefix"), arrays_of, percent).withColumn("beaten", F.lit(True))
     verdict = distinct.select("k1", "k2", "times", "id", "at").join(beaten, ["id", "at"], "left").filter("beaten or times > 1")
