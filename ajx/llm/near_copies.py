@@ -1,0 +1,143 @@
+"""Near copies: all pairs of texts whose word-shingle sets have Jaccard 4/5 or more, found exactly.
+
+Sets of equal content are one vertex.  Under any fixed order of the shingles, two sets with Jaccard
+4/5 or more share one of the first n - ceil(4n/5) + 1 shingles of each.  The order is by hash, with
+shingles that are common in a sample put last: the sample decides the work, never the result.
+
+Candidates come in two steps.  First each set is paired with one set of every prefix shingle it
+shares; that is linear in the entries and joins most of a large family.  Then, for shingles whose
+sets are still in several classes, all pairs of different classes that sizes and positions allow
+are tried.  Every candidate is verified on the whole sets.
+"""
+
+from __future__ import annotations
+
+import pandas as pd
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from ajx.llm.common import cut, stash
+from ajx.llm.components import connected_components
+
+SAMPLE_ROWS, COMMON_FROM, COMMON_MOST = 10_000, 3, 50_000
+PREFIX = "struct<sig:long,n:int,prefix:array<long>>"
+
+
+def shingle_set(text: str | None, shingle: int = 5):
+    """Sorted different XXH64 values of the runs of `shingle` words; a shorter text is one shingle, an empty one none."""
+    import numpy as np
+    import xxhash
+
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return np.zeros(0, np.int64)
+    joined = b" ".join(words)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
+    k = max(1, len(words) - shingle + 1)
+    lo, hi = [0, *ends[: k - 1].tolist()], (ends[len(words) - k :] - 1).tolist()
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.fromiter((digest(joined[i:j]) for i, j in zip(lo, hi)), np.uint64, k).view(np.int64))
+
+
+def _sets(shingle: int):
+    @F.pandas_udf("array<long>")
+    def sets(texts: pd.Series) -> pd.Series:
+        return pd.Series([shingle_set(t, shingle) for t in texts], dtype=object)
+
+    return sets
+
+
+def _prefixes(shingle: int, common):
+    @F.pandas_udf(PREFIX)
+    def prefixes(texts: pd.Series) -> pd.DataFrame:
+        import numpy as np
+        import xxhash
+
+        out = []
+        for t in texts:
+            s = shingle_set(t, shingle)
+            n = len(s)
+            if not n:
+                out.append((0, 0, s))
+                continue
+            late = np.isin(s, common)
+            first = np.concatenate([s[~late], s[late]])[: n - (4 * n + 4) // 5 + 1]
+            sig = int(np.uint64(xxhash.xxh64_intdigest(s.tobytes())).view(np.int64))
+            out.append((sig, n, first))
+        return pd.DataFrame(out, columns=["sig", "n", "prefix"])
+
+    return prefixes
+
+
+def _common_shingles(docs: DataFrame, shingle: int):
+    """Shingles of several texts of a bounded sample, the most frequent ones, sorted."""
+    import numpy as np
+
+    every = max(1, docs.count() // SAMPLE_ROWS)
+    some = docs.filter(F.pmod(F.xxhash64("text"), F.lit(every)) == 0).limit(2 * SAMPLE_ROWS)
+    counts = some.select(F.explode(_sets(shingle)("text")).alias("s")).groupBy("s").count().filter(F.col("count") >= COMMON_FROM)
+    return np.sort(np.array([r["s"] for r in counts.orderBy(F.desc("count"), "s").limit(COMMON_MOST).collect()], np.int64))
+
+
+def _sizes_allow(n: Column, m: Column) -> Column:
+    return (5 * F.least(n, m).cast("long")) >= 4 * F.greatest(n, m).cast("long")
+
+
+def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """Those of (a, b) whose sets have Jaccard 4/5 or more: 9 |A and B| >= 4 (|A| + |B|)."""
+    x = sets.select(F.col("sig").alias("a"), F.col("s").alias("x"))
+    y = sets.select(F.col("sig").alias("b"), F.col("s").alias("y"))
+    same = F.size(F.array_intersect("x", "y"))
+    return pairs.join(x, "a").join(y, "b").filter(9 * same >= 4 * (F.size("x") + F.size("y"))).select("a", "b")
+
+
+def _candidate_sets(pairs: DataFrame, rows: DataFrame, texts: DataFrame, shingle: int) -> DataFrame:
+    """(sig, s) of the sets in `pairs`, from the text of one row each."""
+    wanted = pairs.select(F.col("a").alias("sig")).union(pairs.select("b")).distinct()
+    one = rows.join(wanted, "sig", "left_semi").groupBy("sig").agg(F.min("row").alias("row"))
+    return stash(texts.dropDuplicates(["row"]).join(one, "row").select("sig", _sets(shingle)("text").alias("s")))
+
+
+def row_key(docs: DataFrame) -> DataFrame:
+    """Add `row`, the MD5 of id and text: rows with equal keys are interchangeable."""
+    both = F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("null")), F.coalesce("text", F.lit("")))
+    return docs.withColumn("row", F.md5(both.cast("binary")))
+
+
+def near_copy_classes(docs: DataFrame, shingle: int = 5) -> DataFrame:
+    """(doc_id, row, root): one row per input row; rows of equal root are joined by a chain of near copies."""
+    texts = row_key(docs.select("doc_id", "text"))
+    found = _prefixes(shingle, _common_shingles(docs, shingle))("text").alias("p")
+    rows = stash(texts.select("doc_id", "row", found).select("doc_id", "row", "p.*"))
+    sets = rows.select("sig", "n", "prefix").dropDuplicates(["sig"])
+    entries = stash(sets.select("sig", "n", F.posexplode("prefix").alias("at", "s")))
+    heads = entries.groupBy("s").agg(F.count("*").alias("k"), F.min(F.struct("sig", "n")).alias("head")).filter("k > 1")
+    shared = stash(entries.join(heads.select("s", "head"), "s"))
+
+    near = _sizes_allow(F.col("n"), F.col("head.n")) & (F.col("sig") != F.col("head.sig"))
+    pairs = stash(shared.filter(near).select(F.col("head.sig").alias("a"), F.col("sig").alias("b")).distinct())
+    links = cut(_verified(pairs, _candidate_sets(pairs, rows, texts, shingle)))
+    classes = cut(connected_components(links)).select(F.col("vertex").alias("sig"), "component")
+
+    placed = shared.select("s", "sig", "n", "at").join(classes, "sig", "left").withColumn("c", F.coalesce("component", "sig"))
+    placed = stash(placed.select("s", "sig", "n", "at", "c"))
+    mixed = placed.groupBy("s").agg(F.min("c").alias("x"), F.max("c").alias("y")).filter("x <> y").select("s")
+    left = placed.join(mixed, "s", "left_semi")
+    x, y = left.alias("x"), left.alias("y")
+    most = F.least("x.at", "y.at") + F.least(F.col("x.n") - F.col("x.at"), F.col("y.n") - F.col("y.at"))  # shared before and from here
+    room = 9 * most >= 4 * (F.col("x.n") + F.col("y.n"))
+    open_pair = (F.col("x.sig") < F.col("y.sig")) & (F.col("x.c") != F.col("y.c")) & _sizes_allow(F.col("x.n"), F.col("y.n")) & room
+    rest = x.join(y, (F.col("x.s") == F.col("y.s")) & open_pair).select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b")).distinct()
+    rest = stash(rest.join(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"))
+    more = cut(_verified(rest, _candidate_sets(rest, rows, texts, shingle)))
+    if not more.isEmpty():
+        classes = cut(connected_components(links.union(more))).select(F.col("vertex").alias("sig"), "component")
+    return rows.select("doc_id", "row", "sig").join(classes, "sig", "left").select("doc_id", "row", F.coalesce("component", "sig").alias("root"))
+
+
+def keep_one_per_class(docs: DataFrame, shingle: int = 5) -> DataFrame:
+    """Of each class the row with the smallest id (nulls last; among equal ids the smallest key) stays."""
+    classes = near_copy_classes(docs, shingle)
+    order = F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "row")
+    winners = classes.groupBy("root").agg(F.min(order)["row"].alias("row")).select("row")
+    return row_key(docs).join(winners, "row", "left_semi").dropDuplicates(["row"]).drop("row")

@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ajx.llm import decontaminate, langid, line_dedup, mixing, simhash
+from ajx.llm import decontaminate, langid, line_dedup, mixing, near_copies
 from ajx.llm.common import cut, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -29,8 +29,11 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def simhash_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of near-duplicates stays, the one with the smallest id; shingles of five words."""
-    return simhash.keep_one_per_class(docs, shingle=5).select(*docs.columns)
+    """One document of each class of near-duplicates stays, the one with the smallest id.
+
+    Near-duplicates have Jaccard 0.8 or more on shingles of five words.  A bound on SimHash bits does not cover
+    that, so the stage keeps its name but finds them by an exact join of the shingle sets."""
+    return near_copies.keep_one_per_class(docs, shingle=5).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
