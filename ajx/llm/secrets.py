@@ -28,12 +28,17 @@ MIN_ASSIGNED = 8
 
 KINDS = ("assign", "access", "hex", "entropy")
 
-#: name, alphabet, window, entropy threshold in bits
+LOWER, UPPER, DIGITS = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789"
+
+#: name, alphabet, window, entropy threshold in bits, and how: "fold" takes upper case as lower, "mixed" asks for both cases.
+#: Thresholds lie where about 98 of 100 random strings of 24 characters pass; a small alphabet in a short window needs a lower one.
 CLASSES = (
-    ("hex", "0123456789abcdef", 24, 3.05),
-    ("base64", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", 24, 4.05),
+    ("hex", DIGITS + "abcdef", 20, 2.95, "fold"),
+    ("lower", LOWER + DIGITS, 20, 3.5, ""),
+    ("upper", UPPER + DIGITS, 20, 3.4, ""),  # base32 is a part of it
+    ("base64", UPPER + LOWER + DIGITS + "+/-_", 20, 3.75, "mixed"),  # standard and URL-safe
 )
-CANDIDATE = r"[A-Za-z0-9+/]{24,}"
+CANDIDATE = r"[A-Za-z0-9+/_-]{20,}"
 ALLOW = (r"(?i)example|sample|dummy|placeholder|xxxx", r"(.)\1{7,}")
 
 
@@ -111,7 +116,7 @@ def scan_secrets(
     """Add `out_col`, array<struct<kind, start, end, hit>> ordered by start, then kind; other columns stay."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     names = {k: f"__{k}" for k in KINDS}
-    patterns = {"assign": ASSIGN, "access": ACCESS, "hex": HEX, "entropy": candidate}
+    patterns = {"assign": ASSIGN, "access": ACCESS, "hex": HEX}
     out = docs.withColumns({names[k]: F.regexp_extract_all(text, F.lit(p), F.lit(0)) for k, p in patterns.items()})
     out = out.withColumns({names[k]: _spans(text, F.col(names[k]), p) for k, p in patterns.items()})
 
@@ -120,8 +125,11 @@ def scan_secrets(
         for pattern in allow:
             keep = keep & ~x["hit"].rlike(pattern)
         loud = F.lit(False)
-        for _, alphabet, window, threshold in classes:
-            loud = loud | (window_entropy(x["hit"], alphabet, window) >= threshold)
+        for _, alphabet, window, threshold, *how in classes:
+            passes = window_entropy(F.lower(x["hit"]) if "fold" in how else x["hit"], alphabet, window) >= threshold
+            if "mixed" in how:
+                passes = x["hit"].rlike("[a-z]") & x["hit"].rlike("[A-Z]") & passes
+            loud = loud | passes
         return F.when(keep, loud).otherwise(False)
 
     def tagged(kind, rank, spans):
@@ -139,16 +147,17 @@ def scan_secrets(
     )
     base = F.concat(*(tagged(k, i, F.col(names[k])) for i, k in enumerate(KINDS[:3])))
     out = out.withColumn("__base", F.array_sort(base))
-    out = out.withColumn(
-        names["entropy"],
-        F.filter(
-            F.col(names["entropy"]),
-            lambda x: ~F.exists(F.col("__base"), lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"])) & sure(x),
-        ),
+    # Candidates are looked for in what the base kinds leave, so that a token beside a base span is not lost with it.
+    blank = F.aggregate(
+        "__base", text, lambda acc, b: F.overlay(acc, F.repeat(F.lit(" "), b["end"] - b["start"]), b["start"] + 1, b["end"] - b["start"])
     )
+    out = out.withColumn("__rest", F.when(F.size("__base") > 0, blank).otherwise(text))
+    out = out.withColumn(names["entropy"], F.regexp_extract_all("__rest", F.lit(candidate), F.lit(0)))
+    out = out.withColumn(names["entropy"], _spans(F.col("__rest"), F.col(names["entropy"]), candidate))
+    out = out.withColumn(names["entropy"], F.filter(F.col(names["entropy"]), sure))
     everything = F.array_sort(F.concat(F.col("__base"), tagged("entropy", 3, F.col(names["entropy"]))))
     result = F.transform(everything, lambda x: F.struct(x["kind"], x["start"], x["end"], x["hit"]))
-    return out.withColumn(out_col, result).drop(*names.values(), "__base")
+    return out.withColumn(out_col, result).drop(*names.values(), "__base", "__rest")
 
 
 def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,9 +1,8 @@
 """The training-data operators do the whole job: cases that a narrower rule misses."""
 
 import numpy as np
-import pytest
 
-from ajx.llm import near_copies
+from ajx.llm import secrets
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -43,3 +42,30 @@ def test_near_duplicate_stage_against_brute_force(spark):
     assert 25 < len(expected) < len(texts) - 40
     docs = spark.createDataFrame([(i, t, None, None, None) for i, t in enumerate(texts)], DOCS)
     assert sorted(r["doc_id"] for r in corpus_pipeline.simhash_dedup(spark, docs, "").collect()) == expected
+
+
+def test_entropy_finds_random_tokens_of_every_class(spark):
+    rng = np.random.default_rng(5)
+    low, digits = "abcdefghijklmnopqrstuvwxyz", "0123456789"
+    up = low.upper()
+    kinds = {
+        "upper hex": digits + "ABCDEF", "mixed hex": digits + "abcdefABCDEF", "base32": up + "234567", "lower": low + digits,
+        "base64": up + low + digits + "+/", "base64url": up + low + digits + "-_",
+    }
+    tokens = [(k, n, "".join(rng.choice(list(a), n))) for k, a in kinds.items() for n in (24, 32, 40) for _ in range(60)]
+    rows = spark.createDataFrame([(k, n, t, f"see {t} there") for k, n, t in tokens], "k string, n int, t string, text string")
+    found = {}
+    for r in secrets.scan_secrets(rows).collect():
+        # a hex run of 32 is of a base kind
+        found.setdefault((r["k"], r["n"]), []).append(any(s["hit"] == r["t"] or s["kind"] == "hex" for s in r["secret_spans"]))
+    assert {k: np.mean(v) for k, v in found.items() if np.mean(v) < 0.9} == {}
+
+
+def test_entropy_beside_base_spans_and_plain_names(spark):
+    token = "Zk3vQ9xT7pLm2RbN8wYc4HdJ6"
+    rows = [
+        (1, f"{'0123456789abcdef' * 2}-{token}"), (2, "a-long-article-slug-of-the-year-2024-part-two"), (3, "AAAAAAAAAAAAAAAAAAAAAAAA1a"),
+        (4, "usr/share/doc/packages/python3/readme"), (5, None),
+    ]
+    got = {r["i"]: [(s["kind"], s["start"], s["end"]) for s in r["secret_spans"]] for r in secrets.scan_secrets(spark.createDataFrame(rows, "i int, text string")).collect()}
+    assert got == {1: [("hex", 0, 32), ("entropy", 32, 58)], 2: [], 3: [], 4: [], 5: []}
