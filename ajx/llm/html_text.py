@@ -179,7 +179,14 @@ def decide(blocks: list[Block], link_share: float = 0.4, short: int = 70, long:
         words = WORDS(b.text.lower())
         stops = sum(w in STOP_WORDS for w in words) / max(1, len(words))
         if article:
-            labels.append(True if chars >= short or stops >= few else None)
+            # less evidence is asked for, but density, length and links can still reject a block
+            # (table rows and sentences with rare words are content here)
+            dense = stops < few / 2 and short <= chars < long and not any(x in b.text for x in (" | ", ".", ",", "!", "?", ";", ":"))
+            linked = stops < few and chars < short and b.links > link_share / 2 * chars
+            if not b.heading and (dense or linked):
+                labels.append(False)
+            else:
+                labels.append(True if chars >= short or stops >= few else None)
         elif chars < short:
             labels.append(None if b.links == 0 else False)
         elif stops >= many or (stops >= few and chars >= long):
@@ -192,7 +199,7 @@ def decide(blocks: list[Block], link_share: float = 0.4, short: int = 70, long:
 def inherit(blocks: list[Block], labels: list[bool | None], article: bool) -> list[bool]:
     """Undecided blocks take the labels of their nearest decided neighbours; in an article, of those in it."""
     n = len(blocks)
-    usable = [x is not None and not (article and not x) for x in labels]
+    usable = [x is not None and not (article and (b.banned or not b.scope)) for x, b in zip(labels, blocks)]
     above, below = [None] * n, [None] * n
     last = None
     for i in range(n):

@@ -2,7 +2,7 @@
 
 import numpy as np
 
-from ajx.llm import secrets
+from ajx.llm import html_text, secrets
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -69,3 +69,10 @@ def test_entropy_beside_base_spans_and_plain_names(spark):
     ]
     got = {r["i"]: [(s["kind"], s["start"], s["end"]) for s in r["secret_spans"]] for r in secrets.scan_secrets(spark.createDataFrame(rows, "i int, text string")).collect()}
     assert got == {1: [("hex", 0, 32), ("entropy", 32, 58)], 2: [], 3: [], 4: [], 5: []}
+
+
+def test_article_rejects_unclassed_boilerplate():
+    story = "This is the first part of the story, and it has all of the words that a reader of it would expect."
+    page = f"""<article><h1>Head</h1><p>{story}</p><p>Brief aside</p><p>{story}</p>
+    <p>Facebook Twitter Email Print Pinterest Reddit WhatsApp LinkedIn Telegram Mastodon</p><p>Tags sports</p></article>"""
+    assert html_text.extract_text(page) == f"Head\n\n{story}\n\nBrief aside\n\n{story}"
