@@ -158,6 +158,7 @@ def slice_of_star(w: Workload, r: dict) -> DataFrame:
 
 
 add("peel_star_m2m_slice", on("star_m2m", slice_of_star, "groups", "z")[0], workload("star_m2m").sql("z, CAST(count(*) AS BIGINT) AS n", "WHERE n < 2 AND g = 'BUILDING' AND z < 4 GROUP BY z"))
+add("peel_star_m2m", on("star_m2m", lambda w, r: special.star_join(w.q, r, LARGE), "groups", "z")[0])  # whole; too large for SQL
 add("peel_lollipop_rule", *on("lollipop", lambda w, r: special.lollipop_join(w.q, r, LARGE), "groups", "x"))
 add("peel_lollipop_core0", *on("lollipop", peeled(["PB", "SM"], LARGE), "groups", "x"))
 add("peel_lollipop_coren", *on("lollipop", peeled(["CX"], LARGE), "groups", "x"))
@@ -231,6 +232,7 @@ add(
     on("l8_unbal", line8_slice, "groups", "g")[0],
     workload("l8_unbal").sql("g, CAST(count(*) AS BIGINT) AS n", "WHERE b IN ('Brand#11', 'Brand#21') AND (x LIKE 'ECONOMY%' OR x LIKE 'SMALL%') AND g < 3 GROUP BY g"),
 )
+add("line8_reduce_whole", on("l8_unbal", lambda w, r: special.line8_reduce(w.q, reduced := full_reduce(w.q, r), LARGE, sizes(reduced)), "groups", "g")[0])  # too large for SQL
 
 # --- consumers ----------------------------------------------------------------------------------
 add("emit_count_l3", lambda s, d: acyclic_join(workload("l3_region").q, workload("l3_region").relations(s, d), MIDDLE).count(), workload("l3_region").count_sql())
@@ -470,6 +472,7 @@ add(
     on("l3_region", lambda w, r: baselines.nested_loop_k([r["NC"].filter("c < 100"), r["U3"], r["RT"]]))[0],
     workload("l3_region").sql("c, n, r, t", "WHERE c < 100"),
 )
+add("base_nested_loop_k_whole", *on("l3_region", lambda w, r: baselines.nested_loop_k([r["NC"], r["U3"], r["RT"]]), "groups", "n"))
 add("base_pairwise_stored", *on("l4_region", lambda w, r: baselines.pairwise(w.q, r, stored=True)))
 add("base_pairwise_pipelined", *on("l5_fk", lambda w, r: baselines.pairwise(w.q, r, stored=False), "groups", "r"))
 add("base_pairwise_l5u", *on("l5_unbal", lambda w, r: baselines.pairwise(w.q, r, stored=True)))
