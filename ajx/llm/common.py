@@ -2,10 +2,7 @@
 
 from __future__ import annotations
 
-import gc
 import os
-import tempfile
-import time
 import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -14,6 +11,9 @@ from pyspark.sql import functions as F
 #: A word is a maximal run of characters other than ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
+#: With it, Spark deletes a query's shuffle files when the query ends.
+CLEAN_UP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -24,37 +24,43 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Keep the cluster's folder; a session without one (tests) gets a temporary one."""
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that all executors see: the session's checkpoint folder.
+
+    A local session without one (tests) gets one in the warehouse; on a cluster the setting is needed."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         folder = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
-        sc.setCheckpointDir(folder or os.path.join(tempfile.gettempdir(), "ajx-checkpoints"))
-
-
-def release(spark: SparkSession) -> None:
-    """Let go of shuffle files of finished steps: Spark deletes them when the driver collects what refers to them."""
-    for _ in range(2):  # what Python lets go of reaches the JVM a moment later
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.4)
-
+        if not folder:
+            if not sc.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+            folder = os.path.join(spark.conf.get("spark.sql.warehouse.dir"), "checkpoints")
+        sc.setCheckpointDir(folder)
+    return sc._jsc.sc().getCheckpointDir().get()
 
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise in the shared checkpoint folder, so that a lost executor costs no recomputation."""
-    ensure_checkpoint_dir(df.sparkSession)
-    release(df.sparkSession)
-    return df.checkpoint(eager=True)
 
+def _delete(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
 
-def stash(df: DataFrame, free: bool = True) -> DataFrame:
-    """Like `cut`, as Parquet: columns can be pruned, and two scans of it can share an exchange.
 
-    free: let go of shuffle files first; it takes a second or two, so not before small steps."""
+def stash(df: DataFrame, **options: str) -> DataFrame:
+    """Store as Parquet in the shared folder and read it again: a lost executor costs no recomputation, columns can be
+    pruned, and the shuffle files behind it go as soon as it is written."""
     spark = df.sparkSession
-    ensure_checkpoint_dir(spark)
-    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/stash-{uuid.uuid4().hex}"
-    if free:
-        release(spark)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    path = f"{shared_folder(spark)}/stash-{uuid.uuid4().hex}"
+    before = spark.conf.get(CLEAN_UP, None)
+    spark.conf.set(CLEAN_UP, "true")
+    try:
+        df.write.options(**options).parquet(path)
+    finally:
+        spark.conf.unset(CLEAN_UP) if before is None else spark.conf.set(CLEAN_UP, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stash_path = path
+    return out
+
+
+def drop_stash(*stashes: DataFrame) -> None:
+    """Delete stored tables whose consumers are stored themselves."""
+    for df in stashes:
+        _delete(df.sparkSession, df._stash_path)

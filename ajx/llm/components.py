@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ajx.llm.common import cut
+from ajx.llm.common import drop_stash, stash
 
 
 def _rewire(edges: DataFrame, smaller_only: bool) -> DataFrame:
@@ -32,10 +32,11 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_round
     """(vertex, component): component is the smallest vertex reachable.  Loops and repeats are harmless;
     vertices must not be null; an empty edge table gives an empty result."""
     e = edges.select(F.greatest(a, b).alias("hi"), F.least(a, b).alias("lo")).filter("hi > lo").distinct()
-    e = cut(e)
+    e = stash(e)
     before = None
     for _ in range(max_rounds):
-        e = cut(_rewire(_rewire(e, smaller_only=False), smaller_only=True))
+        last, e = e, stash(_rewire(_rewire(e, smaller_only=False), smaller_only=True))
+        drop_stash(last)
         now = e.agg(F.count("*"), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)"))).first()
         if now == before:
             break

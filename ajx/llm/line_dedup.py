@@ -7,104 +7,95 @@ word always stay.
 
 Plan, all of it DataFrame expressions:
 
-1. Word counts over the whole table, by hash bucket, in one array of fixed size (a
-   logarithm of the count for each bucket).  It serves as the order of rarity.
-2. Each line becomes a sorted array of word keys (rarity, then hash), and equal sets become
+1. Every line is split once, into a stored array of word hashes.
+2. Word counts over the whole table, by hash bucket, in one array of fixed size (a
+   logarithm of the count for each bucket), give the order of rarity.
+3. Each line gets the prefix of its word keys (rarity, then hash), and equal sets become
    one row with their first occurrence.
-3. The prefix of every set is exploded.  A left semi join on the key, with length, position
-   and bitmap conditions inside the join, leaves the sets that may have an earlier partner:
-   a set leaves the join once per key at most, however many partners it has.
-4. Each of those is compared with one likely partner, the first set with the same two
+4. The prefixes are exploded.  A left semi join on the key, with length, position and
+   bitmap conditions inside the join, leaves the sets that may have an earlier partner: a
+   set leaves the join once per key at most, however many partners it has.
+5. Each of those is compared with one likely partner, the first set with the same two
    neighbouring rare words.  Whole arrays move once a set.  This settles most.
-5. The rest meet all earlier sets on the keys of their prefixes: once more by bitmaps, now
-   of 512 classes, and the few that are left by whole arrays.
+6. The few others meet all earlier sets on the keys of their prefixes, with whole arrays.
 
-The bitmap holds, for 64 hash classes, the parity of the set's words in the class; two sets
-differ in at least as many words as their bitmaps differ in bits.
+A bitmap holds, for hash classes, the parity of the set's words in the class; two sets
+differ in at least as many words as their bitmaps differ in bits.  Sets of more than
+WIDE_FROM words have a bitmap of 128 classes, short ones of 64 classes, those between both.
+
+A word stands for its 64-bit XXH64: "exact" means that no bound, sample or sketch decides,
+only sets of hashes do (2**-64 for two given words to be taken for one).  Equal sets are
+told by two 64-bit hashes of the sorted array of 56-bit keys.
 
 Null text and null ids: null text has no lines and stays null; rows with a null id keep
-their text as it is.  Documents with equal ids count as one document's lines, in order of
-their text.
+their text as it is.  Documents with equal ids are taken in the order of their texts' hash;
+rows equal in id and text are one document, and lose the same lines.  An empty table gives
+an empty result.  Other columns are carried through, whatever their names; columns named
+n_lines and n_removed are replaced by the ones made here.
 """
 
 from __future__ import annotations
 
-from functools import reduce
-
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ajx.llm.common import cut, stash, table
+from ajx.llm.common import drop_stash, stash, table
 
 BUCKETS_LOG2 = 19
 PER_BLOCK = 4096
-WIDE = 8
+MARKS_LOG2 = 22
+WIDE_FROM = 58
 SPACE = r"[\x20\x09-\x0D]+"
 
 
 def _words(line: Column) -> Column:
-    """Split at white space; a text with no other white space than the space goes the short way."""
+    """Split a line at white space; one with no other white space than the space goes the short way."""
     other = F.lit(False)
-    for c in "\t\n\x0b\x0c\r":
+    for c in "\t\x0b\x0c\r":
         other = other | F.contains(line, F.lit(c))
     return F.when(other, F.split(line, SPACE)).otherwise(F.split(line, " "))
 
 
-def _bucket(h: Column) -> Column:
-    return F.shiftrightunsigned(h, 64 - BUCKETS_LOG2)
-
-
-def _slots(values: DataFrame) -> DataFrame:
-    """From (b, v), one row a slot at most: one row, an array `slots` with a value for each of the 2**BUCKETS_LOG2 slots."""
-    every = values.sparkSession.range(1 << BUCKETS_LOG2).select(F.col("id").alias("b"), F.lit(0).cast("byte").alias("v"))
-    filled = values.unionAll(every).groupBy("b").agg(F.max("v").alias("v"))
-    blocks = filled.groupBy(F.floor(F.col("b") / PER_BLOCK).alias("block")).agg(F.sort_array(F.collect_list(F.struct("b", "v"))).alias("xs"))
-    rows = blocks.select("block", F.transform("xs", lambda x: x["v"]).alias("vs"))
-    one = rows.agg(F.sort_array(F.collect_list(F.struct("block", "vs"))).alias("bs"))
-    return one.select(F.flatten(F.transform("bs", lambda x: x["vs"])).alias("slots"))
-
-
-def word_ranks(texts: DataFrame) -> DataFrame:
-    """One row, an array with a rank from 0 to 120 for every hash bucket, growing with the count of words in it."""
-    counts = (
-        texts.select(F.explode(_words(F.replace("text", F.lit("\n"), F.lit(" ")))).alias("w"))
-        .select(_bucket(F.xxhash64("w")).alias("b"))
-        .groupBy("b")
-        .agg(F.count("*").alias("n"))
-    )
-    return _slots(counts.select("b", F.least(F.lit(120), F.floor(4 * F.log2(F.col("n") + 1))).cast("byte").alias("v")))
+def hashed_lines(docs: DataFrame) -> DataFrame:
+    """From (id, copy, text): id, at and the array `hs` of different word hashes, for every line with a word.
 
-
-def _lines(docs: DataFrame) -> DataFrame:
-    """id, at, line for every line with a word."""
-    return docs.select("id", F.posexplode(F.split("text", "\n", -1)).alias("at", "line")).filter(F.col("line").rlike(r"[^\x20\x09-\x0D]"))
+    `at` is the line's number, plus copy * 2**32."""
+    lines = docs.select("id", "copy", F.posexplode(F.split("text", "\n", -1)).alias("pos", "line")).filter(F.col("line").rlike(r"[^\x20\x09-\x0D]"))
+    words = F.array_remove(_words(F.col("line")), "")
+    at = F.shiftleft("copy", 32) + F.col("pos")
+    return lines.select("id", at.alias("at"), F.array_distinct(F.transform(words, lambda w: F.xxhash64(w))).alias("hs"))
 
 
-def line_sets(lines: DataFrame, ranks: DataFrame) -> DataFrame:
-    """From (id, at, line): id, at and the sorted array `keys` of word keys, rarity in the highest byte, hash below."""
-    low = (1 << 56) - 1
+def _one_array(values: DataFrame, blocks: int, empty: Column) -> DataFrame:
+    """From (b, v), one row a slot: one row, an array `slots` of blocks * PER_BLOCK values."""
+    every = values.sparkSession.range(blocks * PER_BLOCK).select(F.col("id").alias("b"), empty.alias("v"))
+    filled = values.unionAll(every).groupBy("b").agg(F.bit_or("v").alias("v"))
+    rows = filled.groupBy(F.floor(F.col("b") / PER_BLOCK).alias("block")).agg(F.sort_array(F.collect_list(F.struct("b", "v"))).alias("xs"))
+    one = rows.select("block", F.transform("xs", lambda x: x["v"]).alias("vs")).agg(F.sort_array(F.collect_list(F.struct("block", "vs"))).alias("bs"))
+    return one.select(F.flatten(F.transform("bs", lambda x: x["vs"])).alias("slots"))
 
-    def key(h: Column) -> Column:
-        rank = F.get("ranks", _bucket(h).cast("int"))
-        return F.coalesce(F.shiftleft(rank.cast("long"), 56).bitwiseOR(h.bitwiseAND(F.lit(low))), F.lit(0))
 
-    words = F.array_remove(_words(F.col("line")), "")
-    hashed = lines.select("id", "at", ranks.scalar().alias("ranks"), F.transform(words, lambda w: F.xxhash64(w)).alias("hs"))
-    return hashed.select("id", "at", F.sort_array(F.array_distinct(F.transform("hs", key))).alias("keys"))
+def word_ranks(lines: DataFrame) -> DataFrame:
+    """One row, an array with a rank for every hash bucket: 0 to 120 in the highest byte, growing with the count of lines that hold a word of the bucket."""
+    counts = lines.select(F.explode("hs").alias("h")).groupBy(F.shiftrightunsigned("h", 64 - BUCKETS_LOG2).alias("b")).agg(F.count("*").alias("n"))
+    rank = F.least(F.lit(120), F.floor(4 * F.log2(F.col("n") + 1))).cast("long")
+    return _one_array(counts.select("b", F.shiftleft(rank, 56).alias("v")), (1 << BUCKETS_LOG2) // PER_BLOCK, F.lit(0).cast("long"))
 
 
-def _parity(keys: Column) -> Column:
-    """Bit b: whether the set has an odd number of keys of class b."""
+def _bit(h: Column) -> Column:
+    """A long with the one bit that the lowest six bits of h name."""
+    return F.call_function("shiftleft", F.lit(1).cast("long"), h.bitwiseAND(F.lit(63).cast("long")).cast("int"))
 
-    def flip(acc, k):
-        return acc.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(k, F.lit(64)).cast("int")))
 
-    return F.aggregate(keys, F.lit(0).cast("long"), flip)
+def _parity(hashes: Column) -> Column:
+    """Bit b: whether the set has an odd number of hashes of class b (the lowest six bits)."""
+    return F.aggregate(hashes, F.lit(0).cast("long"), lambda acc, h: acc.bitwiseXOR(_bit(h)))
 
 
-def _wide_parity(keys: Column) -> Column:
-    """The same for 512 classes, in eight numbers."""
-    return F.array(*(_parity(F.filter(keys, lambda k: F.pmod(F.shiftright(k, 6), F.lit(WIDE)) == i)) for i in range(WIDE)))
+def _bitmaps(hashes: Column, n: Column) -> list[Column]:
+    """sig: 64 classes, for sets that may have to meet a set of WIDE_FROM words or fewer; sig0 and sig1: 64 classes each for negative and other hashes, for longer sets."""
+    halves = [F.when(n > WIDE_FROM, _parity(F.filter(hashes, half))) for half in (lambda h: h < 0, lambda h: h >= 0)]
+    return [F.when(n <= 2 * WIDE_FROM, _parity(hashes)).alias("sig"), halves[0].alias("sig0"), halves[1].alias("sig1")]
 
 
 def _prefix(keys: Column, n: Column, percent: int) -> Column:
@@ -113,45 +104,69 @@ def _prefix(keys: Column, n: Column, percent: int) -> Column:
     return F.transform(first, lambda k: F.hash(k))  # 32 bits will do to bring sets together
 
 
-def _fits(p: int) -> Column:
-    """Same key, different sets, and no bound rules the pair out.  With o common words of n and m, J >= p/100 is (100 + p) o >= p (n + m)."""
-    both = F.col("x.n") + F.col("y.n")
-    return (
-        (F.col("x.key") == F.col("y.key"))
-        & ((F.col("y.id") != F.col("x.id")) | (F.col("y.at") != F.col("x.at")))
-        & (100 * F.col("y.n") >= p * F.col("x.n"))
-        & (100 * F.col("x.n") >= p * F.col("y.n"))
-        & ((100 + p) * F.least(F.col("x.n") - F.col("x.i"), F.col("y.n") - F.col("y.i")) >= p * both)
-        & ((100 + p) * F.bit_count(F.col("x.sig").bitwiseXOR(F.col("y.sig"))) <= (100 - p) * both)
-    )
+def line_sets(lines: DataFrame, ranks: DataFrame, percent: int) -> DataFrame:
+    """From (id, at, hs): id, at, two hashes of the set, its size n, bitmaps and prefix."""
 
+    def key(h: Column) -> Column:
+        return F.col("ranks")[F.shiftrightunsigned(h, 64 - BUCKETS_LOG2)].bitwiseOR(F.shiftrightunsigned(h, 8))
 
-def _exploded(sets: DataFrame, percent: int, *more: str) -> DataFrame:
-    prefix = F.col("prefix") if "prefix" in sets.columns else _prefix(F.col("keys"), F.col("n"), percent)
-    return sets.select("id", "at", "n", "sig", *more, F.posexplode(prefix).alias("i", "key"))
+    keyed = lines.select("id", "at", "hs", ranks.scalar().alias("ranks")).select(
+        "id", "at", "hs", F.size("hs").alias("n"), F.sort_array(F.transform("hs", key)).alias("keys")
+    )
+    hs, n = F.col("hs"), F.col("n")
+    return keyed.select(
+        "id", "at", F.xxhash64("keys").alias("k1"), F.xxhash64("keys", F.lit(1)).alias("k2"), "n",
+        *_bitmaps(hs, n), _prefix(F.col("keys"), n, percent).alias("prefix"),
+    )
 
 
 def _earlier(x: str = "x", y: str = "y") -> Column:
     return (F.col(f"{y}.id") < F.col(f"{x}.id")) | ((F.col(f"{y}.id") == F.col(f"{x}.id")) & (F.col(f"{y}.at") < F.col(f"{x}.at")))
 
 
+def _distance(x: str = "x", y: str = "y") -> Column:
+    """Bits in which the bitmaps of both sets differ, the wide ones where both have them; 0 where they share none."""
+    sig, sig0, sig1 = (F.bit_count(F.col(f"{x}.{s}").bitwiseXOR(F.col(f"{y}.{s}"))) for s in ("sig", "sig0", "sig1"))
+    return F.coalesce(sig0 + sig1, sig, F.lit(0))
+
+
+def _close(p: int, x: str = "x", y: str = "y") -> Column:
+    """No bound on lengths or differing words rules the pair out.  With o common words of n and m, J >= p/100 is (100 + p) o >= p (n + m)."""
+    n, m = F.col(f"{x}.n"), F.col(f"{y}.n")
+    room = (100 - p) * (n + m)
+    return (100 * m >= p * n) & (100 * n >= p * m) & ((100 + p) * _distance(x, y) <= room)
+
+
+def _fits(p: int) -> Column:
+    """Same key, x later than y, and no bound rules the pair out."""
+    left = F.least(F.col("x.n") - F.col("x.i"), F.col("y.n") - F.col("y.i"))
+    return (F.col("x.key") == F.col("y.key")) & _earlier() & ((100 + p) * left >= p * (F.col("x.n") + F.col("y.n"))) & _close(p)
+
+
+def _exploded(sets: DataFrame, *more: str) -> DataFrame:
+    return sets.select("id", "at", "n", "sig", "sig0", "sig1", *more, F.posexplode("prefix").alias("i", "key"))
+
+
 def _alike(percent: int) -> Column:
-    """Jaccard similarity of the whole arrays of x and y."""
-    common = F.size(F.array_intersect("x.keys", "y.keys"))
-    return (100 + percent) * common >= percent * (F.size("x.keys") + F.size("y.keys"))
+    """Jaccard similarity of the whole sets of x and y."""
+    common = F.size(F.array_intersect("x.hs", "y.hs"))
+    return (100 + percent) * common >= percent * (F.size("x.hs") + F.size("y.hs"))
 
 
 def _slot(*columns: str) -> Column:
-    return _bucket(F.xxhash64(*columns))
+    return F.shiftrightunsigned(F.xxhash64(*columns), 64 - MARKS_LOG2)
 
 
-def _taken(slots: DataFrame) -> DataFrame:
-    """From a column b of slots: one row, an array of marks."""
-    return cut(_slots(slots.select("b", F.lit(1).cast("byte").alias("v")).distinct()))
+def _marks(df: DataFrame, *columns: str) -> DataFrame:
+    """One row, a bitmap of 2**MARKS_LOG2 slots as an array: a first sieve ahead of a join, of fixed size; the join alone decides."""
+    slots = df.select(_slot(*columns).alias("s")).distinct()
+    bits = slots.groupBy(F.shiftright("s", 6).alias("b")).agg(F.bit_or(_bit(F.col("s"))).alias("v"))
+    return stash(_one_array(bits, (1 << MARKS_LOG2) // 64 // PER_BLOCK, F.lit(0).cast("long")))
 
 
 def _marked(marks: DataFrame, *columns: str) -> Column:
-    return F.get(marks.scalar(), _slot(*columns).cast("int")) == 1
+    slot = _slot(*columns)
+    return F.call_function("getbit", F.get(marks.scalar(), F.shiftright(slot, 6).cast("int")), slot.bitwiseAND(F.lit(63)).cast("int")) == 1
 
 
 def nominees(sets: DataFrame, later: DataFrame, percent: int) -> DataFrame:
@@ -159,120 +174,101 @@ def nominees(sets: DataFrame, later: DataFrame, percent: int) -> DataFrame:
 
     One row a set at most: a large group of near copies costs as many rows as it has sets."""
     pair = F.zip_with(F.slice("prefix", 1, 4), F.slice("prefix", 2, 4), lambda a, b: F.xxhash64(a, b))
-    every = sets.select("id", "at", "n", "sig", F.explode(pair).alias("g"))
-    rows = _taken(later.select(_slot("id", "at").alias("b")))
-    groups = stash(every.filter(_marked(rows, "id", "at")).join(later, ["id", "at"], "left_semi"), free=False)
-    marks = _taken(groups.select(_slot("g").alias("b")))
-    heads = every.filter(_marked(marks, "g")).groupBy("g").agg(F.min(F.struct("id", "at", "n", "sig")).alias("y"))
-    both, apart = F.col("n") + F.col("y.n"), F.bit_count(F.col("sig").bitwiseXOR(F.col("y.sig")))
-    near = groups.join(heads, "g").filter(
-        ((F.col("id") != F.col("y.id")) | (F.col("at") != F.col("y.at")))
-        & (100 * F.least("n", "y.n") >= percent * F.greatest("n", "y.n"))
-        & ((100 + percent) * apart <= (100 - percent) * both)
-    )
-    best = near.groupBy("id", "at").agg(F.min(F.struct(apart.alias("apart"), F.col("y.id").alias("yid"), F.col("y.at").alias("yat"))).alias("y"))
-    return best.select("id", "at", "y.yid", "y.yat")
-
-
-def similar_to_earlier(sets: DataFrame, arrays_of, percent: int) -> DataFrame:
+    rows = _marks(later, "id", "at")
+    of_later = sets.filter(_marked(rows, "id", "at")).join(later, ["id", "at"], "left_semi")
+    groups = stash(of_later.select("id", "at", "n", "sig", "sig0", "sig1", F.explode(pair).alias("g")))
+    marks = _marks(groups, "g")
+    every = sets.select("id", "at", "n", "sig", "sig0", "sig1", F.explode(pair).alias("g")).filter(_marked(marks, "g"))
+    heads = every.groupBy("g").agg(F.min(F.struct("id", "at", "n", "sig", "sig0", "sig1")).alias("y")).select("g", "y.*")
+    near = groups.alias("x").join(heads.alias("y"), F.col("x.g") == F.col("y.g")).filter(_earlier() & _close(percent))
+    best = near.groupBy("x.id", "x.at").agg(F.min(F.struct(_distance().alias("apart"), F.col("y.id").alias("yid"), F.col("y.at").alias("yat"))).alias("best"))
+    named = stash(best.select("id", "at", "best.yid", "best.yat"))
+    drop_stash(rows, groups, marks)
+    return named
+
+
+def similar_to_earlier(sets: DataFrame, lines: DataFrame, percent: int) -> DataFrame:
     """(id, at) of the distinct sets with an earlier one at or above the similarity.
 
-    sets: id, at, n, sig, prefix.  arrays_of: from a frame (id, at, ...) to the same columns and n, sig, keys."""
-
-    def sliced(xs: DataFrame, ys: DataFrame, test: Column, slices: int, free: bool = True) -> DataFrame:
-        """Keys in slices, one after another: a slice's shuffle files are gone before the next one's come."""
-        parts = []
-        for i in range(slices):
-            some = lambda df: df.filter(F.pmod("key", F.lit(slices)) == i)
-            parts.append(stash(some(xs).alias("x").join(some(ys).alias("y").hint("merge"), test, "left_semi").select("id", "at").distinct(), free))
-        return reduce(DataFrame.unionAll, parts).distinct()
-
-    keys = _exploded(sets, percent)
-    later = stash(sliced(keys, keys, _fits(percent) & _earlier(), 1), free=False)
+    sets: id, at, n, bitmaps, prefix.  lines: id, at, hs, for these and other lines."""
+    keys = _exploded(sets)
+    later = stash(keys.alias("x").join(keys.alias("y").hint("merge"), _fits(percent), "left_semi").select("id", "at").distinct())
 
     # Most have a likely partner, and one comparison settles them.
-    named = stash(nominees(sets, later, percent), free=False)
-    partners = named.select(F.col("yid").alias("id"), F.col("yat").alias("at"), F.lit(None).cast("long").alias("yid"), F.lit(None).cast("int").alias("yat")).distinct()
-    wanted = stash(named.unionAll(partners).groupBy("id", "at").agg(F.max("yid").alias("yid"), F.max("yat").alias("yat")), free=False)
-    whole = stash(arrays_of(wanted).select("id", "at", "yid", "yat", "keys"))
-    at_y = (F.col("x.yid") == F.col("y.id")) & (F.col("x.yat") == F.col("y.at"))
-    settled = []
-    for i in range(2):
-        xs = whole.filter(F.col("yid").isNotNull() & (F.pmod(F.hash("yid", "yat"), F.lit(2)) == i))
-        ys = whole.filter(F.pmod(F.hash("id", "at"), F.lit(2)) == i).select("id", "at", "keys")
-        settled.append(stash(xs.alias("x").join(ys.alias("y"), at_y).filter(_alike(percent)).select("x.id", "x.at")))
-    settled = reduce(DataFrame.unionAll, settled)
-    rest = stash(later.join(settled, ["id", "at"], "left_anti"), free=False)
+    named = nominees(sets, later, percent)
+    partners = named.select(F.col("yid").alias("id"), F.col("yat").alias("at"), F.lit(None).cast("long").alias("yid"), F.lit(None).cast("long").alias("yat"))
+    wanted = stash(named.unionAll(partners).groupBy("id", "at").agg(F.max("yid").alias("yid"), F.max("yat").alias("yat")))
+    there = _marks(wanted, "id", "at")
+    whole = stash(lines.filter(_marked(there, "id", "at")).join(wanted, ["id", "at"]))
+    xs, ys = whole.filter("yid is not null").alias("x"), whole.select("id", "at", "hs").alias("y")
+    settled = stash(xs.join(ys, (F.col("x.yid") == F.col("y.id")) & (F.col("x.yat") == F.col("y.at"))).filter(_alike(percent)).select("x.id", "x.at"))
+    rest = stash(later.join(settled, ["id", "at"], "left_anti"))
+    drop_stash(later, named, wanted, there, whole)
     if rest.isEmpty():
         return settled
 
     # The others meet every earlier set with which they share a key of the prefix.
-    rows = _taken(rest.select(_slot("id", "at").alias("b")))
-    open_sets = stash(sets.filter(_marked(rows, "id", "at")).join(rest, ["id", "at"], "left_semi"), free=False)
-    open_keys = _exploded(open_sets, percent)
-    marks = _taken(open_keys.select(_slot("key").alias("b")))
-    near = _exploded(sets, percent).filter(_marked(marks, "key"))
-    # x and y change places: here the earlier sets are wanted.
-    earlier = sliced(near, open_keys, _fits(percent) & _earlier("y", "x"), 1)
-    wanted = stash(rest.withColumn("open", F.lit(True)).unionAll(earlier.withColumn("open", F.lit(False))).groupBy("id", "at").agg(F.max("open").alias("open")), free=False)
-    whole = stash(arrays_of(wanted).withColumn("wide", _wide_parity(F.col("keys"))))
-    slim = _exploded(whole.withColumn("prefix", _prefix(F.col("keys"), F.col("n"), percent)), percent, "wide", "open")
-    apart = F.aggregate(F.zip_with("x.wide", "y.wide", lambda p, q: F.bit_count(p.bitwiseXOR(q))), F.lit(0), lambda acc, c: acc + c)
-    in_order = (F.col("x.open") & _earlier()) | (F.col("y.open") & _earlier("y", "x"))
-    close = sliced(slim, slim, _fits(percent) & in_order & ((100 + percent) * apart <= (100 - percent) * (F.col("x.n") + F.col("y.n"))), 1)
-    few = _exploded(stash(whole.join(close, ["id", "at"], "left_semi")), percent, "keys", "open")
-    found = sliced(few.filter("open"), few, _fits(percent) & _earlier() & _alike(percent), 2)
-    return stash(settled.unionAll(found), free=False)
+    rows = _marks(rest, "id", "at")
+    open_sets = stash(sets.filter(_marked(rows, "id", "at")).join(rest, ["id", "at"], "left_semi"))
+    open_keys = _exploded(open_sets)
+    marks = _marks(open_keys, "key")
+    near = stash(_exploded(sets).filter(_marked(marks, "key")))
+    x, y = open_keys.alias("x"), near.alias("y")
+    early = stash(y.join(x, _fits(percent), "left_semi").select("id", "at").distinct())
+    wanted = stash(rest.withColumn("open", F.lit(True)).unionAll(early.withColumn("open", F.lit(False))).groupBy("id", "at").agg(F.max("open").alias("open")))
+    there = _marks(wanted, "id", "at")
+    few = sets.filter(_marked(there, "id", "at")).join(wanted, ["id", "at"])
+    few = stash(_exploded(few.join(lines.filter(_marked(there, "id", "at")), ["id", "at"]), "open", "hs"))
+    found = few.filter("open").alias("x").join(few.alias("y").hint("merge"), _fits(percent) & _alike(percent), "left_semi").select("id", "at").distinct()
+    beaten = stash(settled.unionAll(found))
+    drop_stash(settled, rest, rows, open_sets, marks, near, early, wanted, there, few)
+    return beaten
+
+
+def _numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """docs with __copy: 0, or for ids of several texts the text's place in the order of its hash."""
+    several = docs.filter(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("__id")).agg(F.count("*").alias("__n")).filter("__n > 1").select("__id")
+    if several.isEmpty():
+        return docs.withColumn("__copy", F.lit(0).cast("long"))
+    digest = F.xxhash64(F.col(text_col))
+    texts = docs.select(F.col(id_col).alias("__id"), digest.alias("__hash")).join(several, "__id", "left_semi").distinct()
+    places = texts.withColumn("__copy", F.row_number().over(Window.partitionBy("__id").orderBy("__hash")).cast("long") - 1)
+    out = docs.withColumn("__hash0", digest).join(places, (F.col(id_col) == F.col("__id")) & (F.col("__hash0") == F.col("__hash")), "left")
+    return out.withColumn("__copy", F.coalesce("__copy", F.lit(0).cast("long"))).drop("__id", "__hash", "__hash0")
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", similarity: float = 0.8) -> DataFrame:
-    """(id_col, removed): for every document that loses lines, the sorted zero-based numbers of those lines."""
-    percent = round(100 * similarity)
-    slim = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).filter("id is not null and text is not null")
-    ranks = cut(word_ranks(slim))
-    found = line_sets(_lines(slim), ranks).withColumn("n", F.size("keys")).select(
-        "id",
-        "at",
-        F.xxhash64("keys").alias("k1"),
-        F.xxhash64("keys", F.lit(1)).alias("k2"),
-        "n",
-        _parity(F.col("keys")).alias("sig"),
-        _prefix(F.col("keys"), F.col("n"), percent).alias("prefix"),
-    )
-    found = stash(found)
-    distinct = found.groupBy("k1", "k2").agg(
-        F.min(F.struct("id", "at")).alias("first"), F.first("n").alias("n"), F.first("sig").alias("sig"), F.first("prefix").alias("prefix"), F.count("*").alias("times")
-    )
-    distinct = stash(distinct.select("k1", "k2", "times", "first.id", "first.at", "n", "sig", "prefix"))
-
-    def arrays_of(wanted: DataFrame) -> DataFrame:
-        there = _taken(wanted.select(_slot("id", "at").alias("b")))
-        some = _lines(slim).filter(_marked(there, "id", "at"))  # few others pass; the join drops them
-        again = line_sets(some, ranks).join(wanted, ["id", "at"])
-        return again.withColumns({"n": F.size("keys"), "sig": _parity(F.col("keys"))})
+    """(id_col, copy, removed): for every document that loses lines, the sorted zero-based numbers of those lines.
 
-    beaten = similar_to_earlier(distinct.select("id", "at", "n", "sig", "prefix"), arrays_of, percent).withColumn("beaten", F.lit(True))
-    verdict = distinct.select("k1", "k2", "times", "id", "at").join(beaten, ["id", "at"], "left").filter("beaten or times > 1")
-    verdict = verdict.select("k1", "k2", F.col("id").alias("id0"), F.col("at").alias("at0"), F.coalesce("beaten", F.lit(False)).alias("beaten"))
-    gone = found.select("id", "at", "k1", "k2").join(verdict, ["k1", "k2"]).filter("beaten or id <> id0 or at <> at0")
-    return stash(gone.groupBy(F.col("id").alias(id_col)).agg(F.sort_array(F.collect_set("at")).alias("removed")))
+    copy is 0 but for ids of several texts, which it numbers in the order of the texts' hash."""
+    percent = round(100 * similarity)
+    slim = _numbered(docs.select(id_col, text_col), id_col, text_col).select(F.col(id_col).alias("id"), F.col("__copy").alias("copy"), F.col(text_col).alias("text"))
+    lines = stash(hashed_lines(slim.filter("id is not null and text is not null")), **{"parquet.dictionary.page.size": str(8 << 20)})
+    ranks = stash(word_ranks(lines))
+    found = stash(line_sets(lines, ranks, percent))
+    firsts = [F.first(c).alias(c) for c in ("n", "sig", "sig0", "sig1", "prefix")]
+    sets = stash(found.groupBy("k1", "k2").agg(F.min(F.struct("id", "at")).alias("first"), *firsts).select("first.*", "n", "sig", "sig0", "sig1", "prefix"))
+    drop_stash(found, ranks)
+    beaten = similar_to_earlier(sets, lines, percent)
+    repeats = lines.select("id", "at").join(sets.select("id", "at"), ["id", "at"], "left_anti")
+    gone = repeats.unionAll(beaten).select(F.col("id").alias(id_col), F.shiftright("at", 32).alias("copy"), F.col("at").bitwiseAND(F.lit((1 << 32) - 1)).cast("int").alias("at"))
+    out = stash(gone.groupBy(id_col, "copy").agg(F.sort_array(F.collect_set("at")).alias("removed")))
+    drop_stash(lines, sets, beaten)
+    return out
 
 
 def without_lines(docs: DataFrame, gone: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with the numbered lines taken out, and the columns n_lines and n_removed."""
-    removed = gone.select(F.col(id_col).alias("__id"), F.col("removed").alias("__removed"))
-    out = docs.join(removed, F.col(id_col) == F.col("__id"), "left")
+    removed = gone.select(F.col(id_col).alias("__id"), F.col("copy").alias("__of"), F.col("removed").alias("__removed"))
+    numbered = _numbered(docs, id_col, text_col)
+    out = numbered.join(removed.hint("shuffle_hash"), (F.col(id_col) == F.col("__id")) & (F.col("__copy") == F.col("__of")), "left")
     parts = F.split(F.col(text_col), "\n", -1)
-    kept = F.filter(
-        F.transform(parts, lambda line, i: F.struct(line.alias("line"), i.alias("i"))),
-        lambda x: ~F.array_contains(F.col("__removed"), x["i"]),
-    )
-    text = F.when(F.col("__removed").isNull(), F.col(text_col)).otherwise(F.array_join(F.transform(kept, lambda x: x["line"]), "\n"))
-    n = F.coalesce(F.size(parts), F.lit(0)).cast("long")
+    kept = F.filter(parts, lambda line, i: ~F.array_contains(F.col("__removed"), i))
+    text = F.when(F.col("__removed").isNull(), F.col(text_col)).otherwise(F.array_join(kept, "\n"))
+    n = F.when(F.col(text_col).isNull(), 0).otherwise(F.size(parts)).cast("long")
     counted = F.coalesce(F.size("__removed"), F.lit(0)).cast("long")
-    return out.withColumns({"__text": text, "n_lines": F.when(F.col(text_col).isNull(), 0).otherwise(n), "n_removed": F.when(F.col("__removed").isNull(), 0).otherwise(counted)}).withColumn(
-        text_col, F.col("__text")
-    ).drop("__text", "__id", "__removed")
+    counted = F.when(F.col("__removed").isNull(), 0).otherwise(counted)
+    return out.withColumns({"__text": text, "n_lines": n, "n_removed": counted}).withColumn(text_col, F.col("__text")).drop("__text", "__id", "__of", "__copy", "__removed")
 
 
 def op3_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

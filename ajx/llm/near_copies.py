@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ajx.llm.common import cut, stash
+from ajx.llm.common import drop_stash, stash
 from ajx.llm.components import connected_components
 
 SAMPLE_ROWS, COMMON_FROM, COMMON_MOST = 10_000, 3, 50_000
@@ -113,14 +113,18 @@ def near_copy_classes(docs: DataFrame, shingle: int = 5) -> DataFrame:
     entries = stash(sets.select("sig", "n", F.posexplode("prefix").alias("at", "s")))
     heads = entries.groupBy("s").agg(F.count("*").alias("k"), F.min(F.struct("sig", "n")).alias("head")).filter("k > 1")
     shared = stash(entries.join(heads.select("s", "head"), "s"))
+    drop_stash(entries)
 
     near = _sizes_allow(F.col("n"), F.col("head.n")) & (F.col("sig") != F.col("head.sig"))
     pairs = stash(shared.filter(near).select(F.col("head.sig").alias("a"), F.col("sig").alias("b")).distinct())
-    links = cut(_verified(pairs, _candidate_sets(pairs, rows, texts, shingle)))
-    classes = cut(connected_components(links)).select(F.col("vertex").alias("sig"), "component")
+    candidates = _candidate_sets(pairs, rows, texts, shingle)
+    links = stash(_verified(pairs, candidates))
+    drop_stash(candidates)
+    classes = stash(connected_components(links).select(F.col("vertex").alias("sig"), "component"))
 
     placed = shared.select("s", "sig", "n", "at").join(classes, "sig", "left").withColumn("c", F.coalesce("component", "sig"))
     placed = stash(placed.select("s", "sig", "n", "at", "c"))
+    drop_stash(shared)
     mixed = placed.groupBy("s").agg(F.min("c").alias("x"), F.max("c").alias("y")).filter("x <> y").select("s")
     left = placed.join(mixed, "s", "left_semi")
     x, y = left.alias("x"), left.alias("y")
@@ -129,15 +133,22 @@ def near_copy_classes(docs: DataFrame, shingle: int = 5) -> DataFrame:
     open_pair = (F.col("x.sig") < F.col("y.sig")) & (F.col("x.c") != F.col("y.c")) & _sizes_allow(F.col("x.n"), F.col("y.n")) & room
     rest = x.join(y, (F.col("x.s") == F.col("y.s")) & open_pair).select(F.col("x.sig").alias("a"), F.col("y.sig").alias("b")).distinct()
     rest = stash(rest.join(pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"))
-    more = cut(_verified(rest, _candidate_sets(rest, rows, texts, shingle)))
+    drop_stash(placed)
+    candidates = _candidate_sets(rest, rows, texts, shingle)
+    more = stash(_verified(rest, candidates))
+    drop_stash(candidates, rest, pairs)
     if not more.isEmpty():
-        classes = cut(connected_components(links.union(more))).select(F.col("vertex").alias("sig"), "component")
-    return rows.select("doc_id", "row", "sig").join(classes, "sig", "left").select("doc_id", "row", F.coalesce("component", "sig").alias("root"))
+        drop_stash(classes)
+        classes = stash(connected_components(links.union(more)).select(F.col("vertex").alias("sig"), "component"))
+    named = stash(rows.select("doc_id", "row", "sig").join(classes, "sig", "left").select("doc_id", "row", F.coalesce("component", "sig").alias("root")))
+    drop_stash(rows, links, more, classes)
+    return named
 
 
 def keep_one_per_class(docs: DataFrame, shingle: int = 5) -> DataFrame:
     """Of each class the row with the smallest id (nulls last; among equal ids the smallest key) stays."""
     classes = near_copy_classes(docs, shingle)
     order = F.struct(F.col("doc_id").isNull().alias("z"), "doc_id", "row")
-    winners = classes.groupBy("root").agg(F.min(order)["row"].alias("row")).select("row")
+    winners = stash(classes.groupBy("root").agg(F.min(order)["row"].alias("row")).select("row"))
+    drop_stash(classes)
     return row_key(docs).join(winners, "row", "left_semi").dropDuplicates(["row"]).drop("row")

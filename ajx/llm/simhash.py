@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ajx.llm.common import cut, table
+from ajx.llm.common import stash, table
 from ajx.llm.components import connected_components
 
 EVEN = 0x5555555555555555
@@ -124,13 +124,13 @@ def near_duplicate_classes(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 4, max_bits: int = 4
 ) -> DataFrame:
     """One row per input row: id_col, fp, component_id (the smallest id reachable over links, nulls last)."""
-    rows = cut(with_fingerprint(docs, [id_col], text_col, shingle))
-    reps = cut(rows.groupBy("fp").agg(F.min(id_col).alias("first_id")))
+    rows = stash(with_fingerprint(docs, [id_col], text_col, shingle))
+    reps = stash(rows.groupBy("fp").agg(F.min(id_col).alias("first_id")))
     classes = connected_components(fingerprint_links(reps.select("fp"), max_bits))
     grouped = reps.join(classes, reps["fp"] == classes["vertex"], "left").select(
         "fp", "first_id", F.coalesce("component", "fp").alias("root")
     )
-    grouped = cut(grouped)
+    grouped = stash(grouped)
     linked = grouped.join(classes.select(F.col("component").alias("root")).distinct(), "root", "left_semi")
     least = linked.groupBy("root").agg(F.min("first_id").alias("least_id"))
     named = grouped.join(least, "root", "left").select("fp", F.coalesce("least_id", "first_id").alias("component_id"))
