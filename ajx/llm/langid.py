@@ -7,11 +7,14 @@ discount for each step of backing off) and the reading moves on.  A text's score
 softmax of the languages' mean score, sharpened by a bounded number of words.
 
 The model is fitted on a bounded sample of labelled rows: about `sample_rows` per
-language, chosen by a hash of the id.  The word tables hold words seen at least
-`min_count` times in that sample, so their size is bounded by the sample as well.
+language, chosen by a hash of the id.  The word table holds words seen at least
+`min_count` times in that sample, over all languages together; n-grams come from all its
+words, so each language of the sample is learned, however few words it has.  Both tables
+are bounded by the sample.
 
 Null text and text without a letter: language `und`, score 0.  With nothing to learn
-from, every text is `und`.
+from, every text is `und`.  An empty table gives an empty result.  Columns named lang_pred
+and lang_score are replaced by the ones made here; others are carried through.
 """
 
 from __future__ import annotations
@@ -112,11 +115,10 @@ def train(word_counts: dict[str, Counter], order: int = ORDER, min_count: int =
     by_length: dict[int, np.ndarray] = defaultdict(lambda: np.zeros(len(langs)))
     for g, c in grams.items():
         by_length[len(g)] += c
-    kept = {g: c for g, c in grams.items() if c.sum() >= min_count}
     logs = [np.log((c + SMOOTH) / (totals + SMOOTH * len(seen))) for c in words.values()]
-    logs += [np.log((c + SMOOTH) / (by_length[len(g)] + SMOOTH * len(kept))) for g, c in kept.items()]
+    logs += [np.log((c + SMOOTH) / (by_length[len(g)] + SMOOTH * len(grams))) for g, c in grams.items()]
     table = np.array(logs) if logs else np.zeros((0, len(langs)))
-    return Model(langs, {w: i for i, w in enumerate(words)}, {g: len(words) + i for i, g in enumerate(kept)}, table, order)
+    return Model(langs, {w: i for i, w in enumerate(words)}, {g: len(words) + i for i, g in enumerate(grams)}, table, order)
 
 
 def labelled_sample(docs: DataFrame, id_col: str, lang_col: str, rows: int) -> DataFrame:
@@ -142,7 +144,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
 
     slim = sample.select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
     counted = slim.mapInPandas(count, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
-    rows = counted.filter("n >= 2").toPandas()
+    rows = counted.toPandas()  # bounded by the sample
     counts = {lang: Counter(dict(zip(g["word"], g["n"].astype(int)))) for lang, g in rows.groupby("lang")}
     return train(counts)
 
@@ -157,6 +159,7 @@ def identify(docs: DataFrame, model: Model, keep: list[str], text_col: str = "te
         for texts in batches:
             yield pd.DataFrame([own.predict(t) for t in texts], columns=["lang_pred", "lang_score"])
 
+    keep = [c for c in keep if c not in ("lang_pred", "lang_score")]
     return docs.select(*keep, predict(F.col(text_col)).alias("__p")).select(*keep, "__p.lang_pred", "__p.lang_score")
 
 
