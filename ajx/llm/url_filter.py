@@ -8,8 +8,10 @@ interval that covers the fetch day.
 
 Captures with the same host and day are one row of the join, so a host with a large share
 of all captures costs one row a day, and the verdict comes back by a join in which hot
-hosts are split by a salt.  Null urls, urls without a host and null days match nothing and
-are not blocked.  Repeated captures each keep their row.
+hosts are split by a salt, the hash of the url.  Null urls, urls without a host and null days match nothing and
+are not blocked.  Repeated captures each keep their row.  Empty captures give an empty
+result, an empty list blocks nothing.  Columns named host, n_active and blocked are
+replaced by the ones made here; all others are carried through.
 """
 
 from __future__ import annotations
@@ -57,15 +59,16 @@ def suffixes(host: Column) -> Column:
 
 def blocked_captures(captures: DataFrame, events: DataFrame, url_col: str = "url", day_col: str = "fetch_day") -> DataFrame:
     """captures with host, n_active (list entries that cover the capture) and blocked."""
-    rows = captures.withColumns({"host": host_of(F.col(url_col)), "__salt": F.floor(F.rand(7) * SALTS).cast("int")})
-    asked = rows.select(F.col("host").alias("h"), F.col(day_col).alias("d")).filter("h is not null and d is not null").distinct()
-    probes = asked.select("h", "d", F.explode(suffixes(F.col("h"))).alias("key"))
-    active = probes.join(intervals(events), "key").filter("since <= d and (until is null or d < until)")
-    hits = active.groupBy("h", "d").agg(F.count("*").alias("n_active"))
-    salted = hits.withColumn("s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    on = (rows["host"] == salted["h"]) & (rows[day_col] == salted["d"]) & (rows["__salt"] == salted["s"])
-    out = rows.join(salted, on, "left").drop("h", "d", "s", "__salt")
-    return out.withColumn("n_active", F.coalesce("n_active", F.lit(0)).cast("long")).withColumn("blocked", F.col("n_active") > 0)
+    salt = F.pmod(F.xxhash64(F.col(url_col)), F.lit(SALTS)).cast("int")
+    rows = captures.withColumns({"host": host_of(F.col(url_col)), "__salt": salt})
+    asked = rows.select(F.col("host").alias("__h"), F.col(day_col).alias("__d")).filter("__h is not null and __d is not null").distinct()
+    probes = asked.select("__h", "__d", F.explode(suffixes(F.col("__h"))).alias("key"))
+    active = probes.join(intervals(events), "key").filter("since <= __d and (until is null or __d < until)")
+    hits = active.groupBy("__h", "__d").agg(F.count("*").alias("__n"))
+    salted = hits.withColumn("__s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    on = (F.col("host") == F.col("__h")) & (F.col(day_col) == F.col("__d")) & (F.col("__salt") == F.col("__s"))
+    n = F.coalesce("__n", F.lit(0)).cast("long")
+    return rows.join(salted, on, "left").withColumns({"n_active": n, "blocked": n > 0}).drop("__h", "__d", "__s", "__n", "__salt")
 
 
 def op5_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
