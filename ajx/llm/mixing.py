@@ -13,8 +13,8 @@ aggregation a step.
 Rates become copies: a cell (source, size, salt) gets the whole part for each document and
 a number of extra copies from error diffusion over the source's cells in order of size, so
 what rounding moves is less than one copy of the largest document of that rate.  Which documents of
-a cell get the extra one is decided by a hash of the id.  The salt splits a cell that holds
-a large share of all rows.
+a cell get the extra one is decided by a hash of the id.  Salts split the rows of a size,
+the more the more rows it has, so that a cell has about `cell_rows` rows at most.
 
 Sources and targets are configuration: their number is checked against `max_sources`
 before they come to the driver.  Null text has size 0.  A source whose sizes are all 0
@@ -29,7 +29,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ajx.llm.common import WORD, cut, table
+from ajx.llm.common import WORD, stash, table
 
 SALTS = 64
 
@@ -102,7 +102,8 @@ def balance(cells: DataFrame, sources: list[tuple], cap: float, steps: int = 60,
             elif abs(new - b) > 8:
                 new = b + math.copysign(8, new - b)
             bracket[s] = [low, high, new]
-    return {**{s: v[2] for s, v in bracket.items()}, **done}
+    # Sums of doubles depend on the order of tasks in their last digits: drop these, so that reruns agree.
+    return {s: float(f"{b:.10e}") for s, b in ({s: v[2] for s, v in bracket.items()} | done).items()}
 
 
 def mix(
@@ -114,18 +115,19 @@ def mix(
     share: float = 1.5,
     cap: int = 2,
     salts: int = SALTS,
+    cell_rows: int = 100_000,
     max_sources: int = 1_000_000,
 ) -> DataFrame:
     """One row per document: id_col, source_col, size, source_size, target, copies, taken."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    rows = docs.select(
-        F.col(id_col).alias("id"),
-        F.col(source_col).alias("source"),
-        F.regexp_count(text, F.lit(WORD)).cast("long").alias("size"),
-        F.pmod(F.xxhash64(F.col(id_col), F.lit(7)), F.lit(salts)).cast("int").alias("salt"),
-    )
-    rows = cut(rows)
-    counted = cut(rows.groupBy("source", "size", "salt").agg(F.count("*").alias("n")))
+    sized = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), F.regexp_count(text, F.lit(WORD)).cast("long").alias("size"))
+    sized = stash(sized.withColumn("draw", F.xxhash64("id", F.lit(7))))
+    # A (source, size) of more rows than `salts` cells take gets more salts: there are at most rows / (salts * cell_rows) of these.
+    hot = sized.groupBy("source", "size").agg(F.ceil(F.count("*") / cell_rows).alias("salts")).filter(F.col("salts") > salts)
+    hot = F.broadcast(hot.select(F.col("source").alias("src"), F.col("size").alias("of"), "salts"))
+    rows = sized.join(hot, F.col("source").eqNullSafe(F.col("src")) & (F.col("size") == F.col("of")), "left")
+    rows = rows.select("id", "source", "size", F.pmod("draw", F.coalesce("salts", F.lit(salts))).cast("long").alias("salt"))
+    counted = stash(rows.groupBy("source", "size", "salt").agg(F.count("*").alias("n")))
     totals = counted.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("words"), F.sum("n").alias("docs"))
     found = totals.limit(max_sources + 1).collect()
     if len(found) > max_sources:
@@ -140,7 +142,7 @@ def mix(
     if len(found) <= 10_000:
         numbered = F.broadcast(numbered)
     cells = counted.withColumnRenamed("source", "src").join(numbered, F.col("src").eqNullSafe(F.col("source"))).drop("src")
-    cells = cut(cells)
+    cells = stash(cells)
     multipliers = balance(
         cells.groupBy("s", "size").agg(F.sum("n").alias("n")),
         [(i, r["words"], r["docs"], targets[i]) for i, r in enumerate(found)],
@@ -157,11 +159,14 @@ def mix(
     cells = cells.join(solved, "s").withColumn(
         "rate", F.when(F.col("size") == 0, F.least(F.lit(1.0), F.lit(float(cap)))).otherwise(F.least(F.exp(exponent), F.lit(float(cap))))
     )
-    cells = cells.withColumn("whole", F.floor("rate")).withColumn("part", (F.col("rate") - F.col("whole")) * F.col("n"))
-    order = Window.partitionBy("s").orderBy(F.desc("size"), "salt")
-    upto = F.sum("part").over(order.rowsBetween(Window.unboundedPreceding, 0))
-    cells = cells.withColumn("upto", upto).withColumn(
-        "extra", F.least(F.greatest(F.floor(F.col("upto") + 0.5) - F.floor(F.col("upto") - F.col("part") + 0.5), F.lit(0)), F.col("n"))
+    cells = cells.withColumn("whole", F.floor("rate")).withColumn("part", ((F.col("rate") - F.col("whole")) * F.col("n")).cast("decimal(30,12)"))
+    # Running sums in two levels: one row a size over the source, then the salts within a size.
+    above = cells.groupBy(F.col("s").alias("s0"), F.col("size").alias("size0")).agg(F.sum("part").alias("all_salts"))
+    larger = Window.partitionBy("s0").orderBy(F.desc("size0")).rowsBetween(Window.unboundedPreceding, -1)
+    above = above.select("s0", "size0", F.coalesce(F.sum("all_salts").over(larger), F.lit(0)).alias("base"))
+    within = Window.partitionBy("s", "size").orderBy("salt").rowsBetween(Window.unboundedPreceding, 0)
+    cells = cells.join(above, (F.col("s") == F.col("s0")) & (F.col("size") == F.col("size0"))).withColumn("upto", F.col("base") + F.sum("part").over(within)).withColumn(
+        "extra", F.least(F.greatest(F.round("upto") - F.round(F.col("upto") - F.col("part")), F.lit(0)), F.col("n")).cast("long")
     )
     pick = Window.partitionBy("source", "size", "salt").orderBy(F.xxhash64("id"), "id")
     ranked = rows.withColumn("rank", F.row_number().over(pick)).withColumnRenamed("source", "src")
