@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ajx.llm import decontaminate, langid, line_dedup, mixing, near_copies
-from ajx.llm.common import cut, table
+from ajx.llm.common import drop_stash, stash, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
@@ -60,9 +60,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents").select(*COLUMNS)
+    """All stages over `documents`; what a stage leaves goes as soon as the next one's result is stored."""
+    docs, last = table(spark, sf_dir, "documents").select(*COLUMNS), None
     for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i + 1 < len(STAGES):
-            docs = cut(docs)
+            docs = stash(docs)
+            if last is not None:
+                drop_stash(last)
+            last = docs
     return docs
