@@ -213,15 +213,16 @@ def similar_to_earlier(sets: DataFrame, lines: DataFrame, percent: int) -> DataF
     open_keys = _exploded(open_sets)
     marks = _marks(open_keys, "key")
     near = stash(_exploded(sets).filter(_marked(marks, "key")))
-    x, y = open_keys.alias("x"), near.alias("y")
-    early = stash(y.join(x, _fits(percent), "left_semi").select("id", "at").distinct())
-    wanted = stash(rest.withColumn("open", F.lit(True)).unionAll(early.withColumn("open", F.lit(False))).groupBy("id", "at").agg(F.max("open").alias("open")))
+    # Whole arrays go with a set only to those of its keys at which some partner passes the bounds.
+    early = stash(near.alias("y").join(open_keys.alias("x"), _fits(percent), "left_semi"))
+    late = stash(open_keys.alias("x").join(early.alias("y"), _fits(percent), "left_semi"))
+    wanted = stash(early.select("id", "at").unionAll(late.select("id", "at")).distinct())
     there = _marks(wanted, "id", "at")
-    few = sets.filter(_marked(there, "id", "at")).join(wanted, ["id", "at"])
-    few = stash(_exploded(few.join(lines.filter(_marked(there, "id", "at")), ["id", "at"]), "open", "hs"))
-    found = few.filter("open").alias("x").join(few.alias("y").hint("merge"), _fits(percent) & _alike(percent), "left_semi").select("id", "at").distinct()
+    whole = stash(lines.filter(_marked(there, "id", "at")).join(wanted, ["id", "at"]))
+    xs, ys = late.join(whole, ["id", "at"]).alias("x"), early.join(whole, ["id", "at"]).alias("y")
+    found = xs.join(ys.hint("merge"), _fits(percent) & _alike(percent), "left_semi").select("id", "at").distinct()
     beaten = stash(settled.unionAll(found))
-    drop_stash(settled, rest, rows, open_sets, marks, near, early, wanted, there, few)
+    drop_stash(settled, rest, rows, open_sets, marks, near, early, late, wanted, there, whole)
     return beaten
 
 
