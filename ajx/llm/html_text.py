@@ -13,13 +13,17 @@ blocks need both.  In an article an undecided block without decided neighbours i
 
 Character references are decoded after tags are gone; white space inside a block becomes
 one space.  Null html gives an empty text.  Unclosed tags end with their parents; broken
-markup never fails.
+markup never fails, and reading takes time linear in the page.  Where no `>` follows, a
+`<` and what stands behind it is text.  An empty table gives an empty result; repeated
+pages each keep their row.  Of other columns only those in `keep` are returned; text and
+n_chars among them are replaced.
 """
 
 from __future__ import annotations
 
 import html as html_lib
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -63,10 +67,15 @@ STOP_WORDS = frozenset(
     "sobre su sus también todo tu y ya".split()
 )
 
-TOKEN = re.compile(
-    r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|<[!?][^>]*(?:>|\Z)",
-    re.S,
+# Names that mark a block inside an article as something else than its text.
+BAD_IN_ARTICLE = re.compile(
+    r"(?:^|[\s_-])(?:ads?|adverts?|advertisement|advertising|banner|breadcrumbs?|comments?|comment-list|consent|cookies?|disqus|"
+    r"footer|gdpr|header|menu|modal|nav|navbar|navigation|newsletter|notice|pager|pagination|popup|promo|promoted|replies|"
+    r"respond|sidebar|sidenav|sponsor|sponsored|subscribe|toolbar|widget)(?:$|[\s_-])",
+    re.I,
 )
+START = re.compile(r"<(?:(/?)([a-zA-Z][^\s/><]*)|!--|!\[CDATA\[|[!?])")
+QUOTED = re.compile(r"[>\"']")
 NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>"']+))""", re.I)
 HIDDEN = re.compile(r"""(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*["']?true|display\s*:\s*none""", re.I)
 WORDS = re.compile(r"[^\W\d_]+").findall
@@ -81,17 +90,63 @@ class Block:
     banned: bool
 
 
+class Tags:
+    """The page's tags from left to right, each character looked at a bounded number of times, however broken the markup."""
+
+    def __init__(self, page: str):
+        self.page, self.quotes, self.closes = page, True, True
+
+    def end_of_tag(self, at: int) -> int:
+        """Place of the `>` that ends a tag, one inside quotes not counted; -1 if there is none.
+
+        Where quotes swallow the rest of the page, they count for nothing from then on."""
+        if not self.closes:
+            return -1
+        i = at
+        while self.quotes:
+            found = QUOTED.search(self.page, i)
+            if found and found[0] == ">":
+                return found.start()
+            i = self.page.find(found[0], found.end()) + 1 if found else 0
+            self.quotes = i > 0
+        end = self.page.find(">", at)
+        self.closes = end >= 0
+        return end
+
+    def next(self, at: int) -> tuple[int, int, str, str, str] | None:
+        """(start, end, "/" or "", name, attributes) of the next tag, comment (name empty) or the like."""
+        while found := START.search(self.page, at):
+            start, size = found.start(), len(self.page)
+            if found[2]:
+                end = self.end_of_tag(found.end())
+                if end >= 0:
+                    return start, end + 1, found[1], found[2].lower(), self.page[found.end() : end]
+                if not self.closes:
+                    return None  # no tag ends any more: the rest is text
+            close = {"<!--": "-->", "<![CDATA[": "]]>"}.get(found[0], ">")
+            end = self.page.find(close, found.end())
+            return start, size if end < 0 else end + len(close), "", "", ""
+        return None
+
+
 def read_blocks(page: str) -> list[Block]:
     """Blocks in page order.  The stack holds (tag, banned, scope) of the open elements."""
     blocks: list[Block] = []
     stack: list[tuple[str, bool, int]] = []
     parts: list[str] = []
     links, in_link, articles = 0, 0, 0
+    opened: Counter[str] = Counter()  # tags on the stack
+    tags = Tags(page)
     heading = False
 
     def state() -> tuple[bool, int]:
         return (stack[-1][1], stack[-1][2]) if stack else (False, 0)
 
+    def cut(depth: int) -> None:
+        for t, _, _ in stack[depth:]:
+            opened[t] -= 1
+        del stack[depth:]
+
     def flush() -> None:
         nonlocal links
         text = " ".join(html_lib.unescape("".join(parts)).split())
@@ -103,8 +158,8 @@ def read_blocks(page: str) -> list[Block]:
 
     at, size = 0, len(page)
     while at < size:
-        found = TOKEN.search(page, at)
-        end = found.start() if found else size
+        found = tags.next(at)
+        end = found[0] if found else size
         if end > at:
             piece = page[at:end]
             parts.append(piece)
@@ -112,21 +167,18 @@ def read_blocks(page: str) -> list[Block]:
                 links += len(piece.strip())
         if not found:
             break
-        at = found.end()
-        tag = (found[2] or "").lower()
+        _, at, closing, tag, attrs = found
         if not tag:
             continue
-        if found[1]:  # a closing tag
+        if closing:
             if tag == "a":
                 in_link = 0
             if tag in BLOCKS or tag in SKIPPED:
-                if any(t == tag for t, _, _ in stack):
+                if opened[tag]:
                     flush()
-                    while stack.pop()[0] != tag:
-                        pass
+                    cut(next(i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == tag))
                     heading = bool(stack) and stack[-1][0] in HEADINGS
             continue
-        attrs = found[3] or ""
         if tag == "br":
             parts.append(" ")
         if tag in VOID or attrs.endswith("/") and tag not in BLOCKS:
@@ -134,8 +186,9 @@ def read_blocks(page: str) -> list[Block]:
                 flush()
             continue
         if tag in RAW:
-            close = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
-            at = close.end() if close else size
+            close = re.compile(rf"</{re.escape(tag)}(?![\w-])", re.I).search(page, at)
+            end = page.find(">", close.end()) if close else -1
+            at = end + 1 if end >= 0 else size
             parts.append(" ")
             continue
         if tag == "a":
@@ -145,25 +198,27 @@ def read_blocks(page: str) -> list[Block]:
             continue
         flush()
         if tag in SIBLINGS:
-            for i in range(len(stack) - 1, -1, -1):
+            for i in range(len(stack) - 1, -1, -1) if any(opened[t] for t in SIBLINGS[tag]) else ():
                 if stack[i][0] in SIBLINGS[tag]:
-                    del stack[i:]
+                    cut(i)
                     break
                 if stack[i][0] not in HEADINGS and stack[i][0] != "p" or tag not in ("p", "li"):
                     break
         elif stack and stack[-1][0] == "p":
-            stack.pop()
+            cut(len(stack) - 1)
         banned, scope = state()
         names = " ".join(x for m in NAMES.finditer(attrs) for x in m.groups() if x) if attrs else ""
         if tag in ("article", "main") and not banned and (scope == 0 or tag == "article"):
             articles += 1
             scope = scope or articles
         banned = banned or tag in SKIPPED or (tag == "header" and not scope)
-        banned = banned or bool(names and tag not in ("body", "html", "article", "main") and BAD_NAMES.search(names))
+        bad = BAD_IN_ARTICLE if scope else BAD_NAMES
+        banned = banned or bool(names and tag not in ("body", "html", "article", "main") and bad.search(names))
         banned = banned or bool(names and tag == "article" and re.search(r"comment|teaser|related|promo", names, re.I))
         banned = banned or bool(attrs and HIDDEN.search(attrs))
         heading = tag in HEADINGS
         stack.append((tag, banned, scope))
+        opened[tag] += 1
     flush()
     return blocks
 
@@ -237,6 +292,7 @@ def extract(pages: DataFrame, keep: list[str], html_col: str = "html") -> DataFr
         for pages_ in batches:
             yield pd.Series([extract_text(p) for p in pages_], dtype=object)
 
+    keep = [c for c in keep if c not in ("text", "n_chars")]
     return pages.select(*keep, run(F.col(html_col)).alias("text")).withColumn("n_chars", F.length("text").cast("long"))
 
 
