@@ -2,13 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ajx.operators.peel import EmitConf, peel_join
 from ajx.operators.reduce import Rels, full_reduce
 from ajx.plans.hypergraph import JoinQuery
+from ajx.sources.store import stored as _stored
 
 
 def nested_loop(r1: DataFrame, r2: DataFrame) -> DataFrame:
@@ -56,7 +56,7 @@ def pairwise(q: JoinQuery, rels: Rels, stored: bool = True, reduce_first: bool =
         on = [c for c in out.columns if c in rels[n].columns]
         out = out.join(rels[n], on) if on else out.crossJoin(rels[n])
         if stored:
-            out = out.persist(StorageLevel.DISK_ONLY)
+            out = _stored(out)
     return out
 
 

@@ -4,7 +4,8 @@ A value is heavy in a relation if at least `mem` of its tuples (in the same cont
 Heavy tuples are numbered within their value, light values are packed whole: a light
 chunk holds fewer than 2 mem tuples and at most mem values.  Numbering runs per hash
 bucket with offsets from the small table of bucket counts, so a value that holds most of
-a relation is spread over `buckets` tasks.
+a relation is spread over `buckets` tasks.  `tasks_for` gives the number of buckets for a
+measured number of rows or values; without one, 16.
 """
 
 from __future__ import annotations
@@ -13,6 +14,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 CHUNK = "_ck"
+ROWS_PER_TASK = 1_000_000
+
+
+def tasks_for(n: int | None, per_task: int = ROWS_PER_TASK, least: int = 1) -> int:
+    return max(least, -(-(n or 0) // per_task))
 
 
 def degrees(df: DataFrame, v: str, ctx: tuple[str, ...] = ()) -> DataFrame:
@@ -45,6 +51,29 @@ def _numbered(df: DataFrame, keys: list[str], buckets: int, out: str) -> DataFra
     return joined.select(*(ranked[c] for c in df.columns), (F.col("_o") + F.col("_r") - 1).alias(out))
 
 
+def split_inner(inner: DataFrame, chunks: DataFrame, on: list[str], degree: DataFrame, per_task: int = ROWS_PER_TASK) -> tuple[DataFrame, DataFrame]:
+    """Deal the inner rows of hot values out: both sides get `_in`, a part number within the value.
+
+    degree: (on.., _n) rows of the inner side per value.  A value of more than per_task rows has _n / per_task parts, every
+    other value one; the hot ones are at most rows / per_task, so their table is broadcast.  Chunk rows are copied to each part."""
+    hot = F.broadcast(degree.filter(F.col("_n") > per_task).select(*on, F.ceil(F.col("_n") / per_task).cast("int").alias("_parts")))
+    parts = F.coalesce("_parts", F.lit(1))
+    dealt = inner.join(hot, on, "left").withColumn("_in", F.pmod(F.xxhash64(*inner.columns), parts).cast("int")).drop("_parts")
+    copied = chunks.join(hot, on, "left").withColumn("_in", F.explode(F.sequence(F.lit(0), parts - 1))).drop("_parts")
+    return dealt, copied
+
+
+def meet_chunks(outer: DataFrame, inner: DataFrame, on: list[str], ck: str, degree: DataFrame | None = None, per_task: int = ROWS_PER_TASK) -> DataFrame:
+    """Every chunk of a value meets the value's inner rows.  With `degree` both sides of a hot value are split."""
+    key = [*on, ck]
+    if degree is None:
+        return inner.join(outer.select(*key).distinct(), on).join(outer, key)
+    dealt, copied = split_inner(inner, outer.select(*key).distinct(), on, degree, per_task)
+    copies = dealt.join(copied, [*on, "_in"])
+    chunks = outer.join(copied, key)
+    return copies.join(chunks, [*key, "_in"]).drop("_in")
+
+
 def chunk_heavy(df: DataFrame, v: str, mem: int, ctx: tuple[str, ...] = (), buckets: int = 16, out: str = CHUNK) -> DataFrame:
     """`out`: number of the tuple's chunk within its value; every chunk but a value's last has mem tuples."""
     return _numbered(df, [*ctx, v], buckets, out).withColumn(out, F.floor(F.col(out) / mem).cast("long"))

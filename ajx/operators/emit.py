@@ -9,10 +9,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ajx.operators import baselines, special
-from ajx.operators.measures import join_size
+from ajx.operators.measures import instance_bounds, join_size
 from ajx.operators.peel import EmitConf, peel_join
-from ajx.operators.reduce import Rels, full_reduce, sizes
-from ajx.plans.hypergraph import JoinQuery
+from ajx.operators.reduce import Rels, reduced, sizes
+from ajx.plans.hypergraph import JoinQuery, RelSpec, combined_groups
 from ajx.plans.planner import Dispatch, dispatch
 
 
@@ -48,14 +48,23 @@ class EmitPlan:
     conf: EmitConf
     choice: Dispatch
     n: dict[str, int]
+    groups: tuple[tuple[str, ...], ...] = ()
 
     def df(self) -> DataFrame:
+        """The results; combined attributes come apart again."""
+        out = self._combined()
+        for group in self.groups:
+            one = "_".join(group)
+            out = out.withColumns({a: F.col(one)[a] for a in group}).drop(one)
+        return out
+
+    def _combined(self) -> DataFrame:
         m, args = self.choice.method, (self.q, self.rels, self.conf)
         if self.choice.shape.startswith("LINE") or m == "scan":
             return special.line_join(*args, self.n, assume_reduced=True)
         if m == "pairwise":
             return baselines.pairwise(self.q, self.rels, stored=False, reduce_first=False)
-        return getattr(special, m)(*args) if hasattr(special, m) else peel_join(*args, assume_reduced=True)
+        return getattr(special, m, peel_join)(*args, assume_reduced=True)
 
     def count(self, pushdown: bool = False) -> DataFrame:
         """With pushdown the number comes from sums along the join tree and no result is made."""
@@ -67,17 +76,34 @@ class EmitPlan:
     def foreach(self, fn: Callable) -> None:
         emit_foreach(self.df(), fn)
 
+    def ledger(self) -> DataFrame:
+        """One row: the general scheme's bounds over this instance, in block transfers (`measures.instance_bounds`)."""
+        return instance_bounds(self.q, self.rels, self.conf.mem_tuples, self.conf.block_tuples)
+
     def explain(self) -> str:
         c = self.choice
         return f"shape {c.shape}, method {c.method}, cost claim: {c.claim}; sizes {self.n}"
 
 
+def combine_attributes(q: JoinQuery, rels: Rels) -> tuple[JoinQuery, Rels]:
+    """Join attributes that occur in the same relations become one struct attribute, named after all of them.
+
+    A tuple with a null in one of them joins nothing and goes here: structs of nulls would be equal."""
+    for group in combined_groups(q):
+        one = "_".join(group)
+        rels = {n: df.dropna(subset=list(group)).withColumn(one, F.struct(*group)).drop(*group) if set(group) <= set(df.columns) else df for n, df in rels.items()}
+        q = JoinQuery(tuple(RelSpec(r.name, (r.attrs - set(group)) | {one} if set(group) <= r.attrs else r.attrs, r.n) for r in q.rels))
+    return q, rels
+
+
 def acyclic_join(q: JoinQuery, rels: Rels, conf: EmitConf = EmitConf(), semantics: str = "set") -> EmitPlan:
-    """Reduce, measure, choose.  `set` semantics drops repeated tuples first; cyclic queries get a pairwise plan."""
+    """Combine attributes that always occur together, reduce, measure, choose.  `set` semantics drops repeated tuples first; cyclic queries get a pairwise plan."""
     if semantics == "set":
         rels = {n: df.dropDuplicates() for n, df in rels.items()}
     from ajx.plans.hypergraph import is_berge_acyclic
 
-    reduced = full_reduce(q, rels) if is_berge_acyclic(q) else rels
-    n = sizes(reduced)
-    return EmitPlan(q, reduced, conf, dispatch(q.sized(n)), n)
+    groups = tuple(combined_groups(q))
+    q, rels = combine_attributes(q, rels)
+    rels = reduced(q, rels) if is_berge_acyclic(q) else rels
+    n = sizes(rels)
+    return EmitPlan(q, rels, conf, dispatch(q.sized(n)), n, groups)

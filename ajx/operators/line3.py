@@ -7,7 +7,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
-from ajx.operators.chunks import CHUNK, chunk_heavy, light_map, split_heavy_light
+from ajx.operators.chunks import CHUNK, ROWS_PER_TASK, chunk_heavy, degrees, light_map, meet_chunks, split_heavy_light, tasks_for
 
 
 def shared(a: DataFrame, b: DataFrame) -> str:
@@ -17,14 +17,16 @@ def shared(a: DataFrame, b: DataFrame) -> str:
     return both[0]
 
 
-def line3_heavy(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int) -> DataFrame:
-    """Per heavy value of the first join attribute: middle rows with it meet r3 once; the outcome meets r1's chunks."""
+def line3_heavy(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int, rows: int | None = None, per_task: int = ROWS_PER_TASK) -> DataFrame:
+    """Per heavy value of the first join attribute: middle rows with it meet r3 once; the outcome meets r1's chunks.
+
+    rows: size of the largest relation, if known; from per_task on, hot values are split on both sides."""
     v2, v3 = shared(r1, r2), shared(r2, r3)
     hot, _ = split_heavy_light(r1, v2, mem)
-    outer = chunk_heavy(hot, v2, mem)
-    middle = r2.join(hot.select(v2).distinct(), v2, "left_semi").join(r3, v3)
-    copies = middle.join(outer.select(v2, CHUNK).distinct(), v2)
-    return outer.join(copies, [v2, CHUNK]).drop(CHUNK)
+    outer = chunk_heavy(hot, v2, mem, buckets=tasks_for(rows, per_task, 16))
+    middle = r2.join(hot.select(v2).distinct(), v2, "left_semi")
+    degree = degrees(middle, v2) if rows is not None and rows > per_task else None
+    return meet_chunks(outer, middle.join(r3, v3), [v2], CHUNK, degree, per_task).drop(CHUNK)
 
 
 def line3_light(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int, buckets: int = 1) -> DataFrame:
@@ -37,5 +39,6 @@ def line3_light(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int, buckets:
     return middle.join(far, [CHUNK, v3]).join(outer, [CHUNK, v2]).drop(CHUNK)
 
 
-def line3(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int, buckets: int = 1) -> DataFrame:
-    return line3_heavy(r1, r2, r3, mem).unionByName(line3_light(r1, r2, r3, mem, buckets))
+def line3(r1: DataFrame, r2: DataFrame, r3: DataFrame, mem: int, buckets: int | None = None, rows: int | None = None, per_task: int = ROWS_PER_TASK) -> DataFrame:
+    """buckets of the light chunks: from `rows` where not given."""
+    return line3_heavy(r1, r2, r3, mem, rows, per_task).unionByName(line3_light(r1, r2, r3, mem, buckets or tasks_for(rows, per_task)))

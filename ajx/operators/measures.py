@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from functools import reduce as fold
+from math import prod
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -101,14 +102,29 @@ def label(s: frozenset[str], q: JoinQuery) -> str:
     return ",".join(str(i + 1) for i, n in enumerate(q.names) if n in s)
 
 
+def _numbers(tables: dict[str, DataFrame]) -> dict[str, int]:
+    """The single numbers of several one-row tables, in one job."""
+    if not tables:
+        return {}
+    rows = [t.select(F.lit(k).alias("k"), F.col("n")) for k, t in tables.items()]
+    return {r["k"]: r["n"] for r in fold(DataFrame.unionAll, rows).collect()}
+
+
 def psi_table(q: JoinQuery, rels: Rels, mem: int, block: int, subsets=None) -> DataFrame:
-    """A row per subset: s, k, subjoin, partial, psi_subjoin, psi_partial."""
+    """A row per subset: s, k, subjoin, partial, psi_subjoin, psi_partial.  Relations must be fully reduced.
+
+    Each connected part is measured once: a subjoin is the product of its parts, and a connected one equals its partial join."""
+    chosen = sorted(subsets or all_subsets(q), key=lambda s: (len(s), label(s, q)))
+    parts = {s: [label(frozenset(c), q) for c in components(restrict(q, s))] for s in chosen}
+    pieces = {label(frozenset(c), q): frozenset(c) for s in chosen for c in components(restrict(q, s))}
+    whole = _numbers({k: subjoin_size(q, rels, c) for k, c in pieces.items()})
+    apart = _numbers({label(s, q): partial_size(q, rels, s) for s in chosen if len(parts[s]) > 1})
     rows = []
-    for s in sorted(subsets or all_subsets(q), key=lambda s: (len(s), label(s, q))):
-        big = subjoin_size(q, rels, s).withColumnRenamed("n", "subjoin")
-        small = partial_size(q, rels, s).withColumnRenamed("n", "partial")
-        rows.append(big.crossJoin(small).select(F.lit(label(s, q)).alias("s"), F.lit(len(s)).alias("k"), "subjoin", "partial"))
-    table = fold(DataFrame.unionAll, rows)
+    for s in chosen:
+        size = prod(whole[k] for k in parts[s])
+        rows.append((label(s, q), len(s), size, apart.get(label(s, q), size)))
+    spark = next(iter(rels.values())).sparkSession
+    table = spark.createDataFrame(rows, "s string, k int, subjoin long, partial long")
     below = F.pow(F.lit(float(mem)), F.col("k") - 1) * block
     return table.withColumns({"psi_subjoin": F.round(F.col("subjoin") / below, 6), "psi_partial": F.round(F.col("partial") / below, 6)})
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ajx.operators.chunks import CHUNK, chunk_heavy, chunk_plain, heavy_values
+from ajx.operators.chunks import CHUNK, ROWS_PER_TASK, chunk_heavy, chunk_plain, degrees, heavy_values, meet_chunks, tasks_for
 
 
 def nested_loop_pair(r1: DataFrame, r2: DataFrame, v: str, mem: int) -> DataFrame:
@@ -19,13 +19,15 @@ def common_heavy(r1: DataFrame, r2: DataFrame, v: str, mem: int) -> DataFrame:
     return heavy_values(r1, v, mem).select(v).join(heavy_values(r2, v, mem).select(v), v)
 
 
-def hybrid_pair(r1: DataFrame, r2: DataFrame, v: str, mem: int) -> DataFrame:
-    """Values heavy on both sides by chunks of (value, number) with the other side copied per chunk; the rest by one join."""
+def hybrid_pair(r1: DataFrame, r2: DataFrame, v: str, mem: int, rows: int | None = None, per_task: int = ROWS_PER_TASK) -> DataFrame:
+    """Values heavy on both sides by chunks of (value, number) with the other side copied per chunk; the rest by one join.
+
+    rows: size of the larger relation, if known; from per_task on, the other side of a hot value is dealt out as well."""
     hot = common_heavy(r1, r2, v, mem)
     rest = r1.join(hot, v, "left_anti").join(r2, v)
-    outer = chunk_heavy(r1.join(hot, v, "left_semi"), v, mem)
-    inner = r2.join(outer.select(v, CHUNK).distinct(), v)
-    both = outer.join(inner, [v, CHUNK]).drop(CHUNK)
+    outer = chunk_heavy(r1.join(hot, v, "left_semi"), v, mem, buckets=tasks_for(rows, per_task, 16))
+    inner = r2.join(hot, v, "left_semi")
+    both = meet_chunks(outer, inner, [v], CHUNK, degrees(inner, v) if rows is not None and rows > per_task else None, per_task).drop(CHUNK)
     return rest.unionByName(both)
 
 

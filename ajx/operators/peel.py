@@ -14,8 +14,8 @@ from dataclasses import dataclass, field, replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ajx.operators.chunks import chunk_heavy, chunk_plain, heavy_values, light_map
-from ajx.operators.reduce import Rels, full_reduce, sizes
+from ajx.operators.chunks import ROWS_PER_TASK, chunk_heavy, chunk_plain, degrees, heavy_values, light_map, meet_chunks, tasks_for
+from ajx.operators.reduce import Rels, reduced
 from ajx.plans.hypergraph import JoinQuery, NotAcyclic, classify, components, drop_attr, drop_rels, is_berge_acyclic, join_attrs, neighbours, restrict
 
 
@@ -23,9 +23,10 @@ from ajx.plans.hypergraph import JoinQuery, NotAcyclic, classify, components, dr
 class EmitConf:
     mem_tuples: int = 64
     block_tuples: int = 16
-    buckets: int = 1
-    max_branches: int = 64
+    buckets: int | None = None  # tasks that pack light values; None: from the measured number of values
+    max_branches: int = 64  # beyond, heavy values are packed whole, and the plan says so
     skew: bool = True
+    rows_per_task: int = ROWS_PER_TASK  # a hot value of more rows is split on both sides
 
 
 @dataclass(frozen=True)
@@ -57,27 +58,20 @@ class Statistics:
 
 
 def measure(q: JoinQuery, rels: Rels, mem: int) -> Statistics:
-    """One job for all sizes and heavy counts."""
-    parts = []
+    """One job, and one scan of each relation, for all sizes and heavy counts."""
+    union = None
     for r in q.rels:
-        for v in join_attrs(q, r.name) or [None]:
-            if v is None:
-                parts.append(rels[r.name].agg(F.lit(r.name).alias("rel"), F.lit("").alias("v"), F.count("*").alias("n"), F.lit(0).cast("long").alias("h"), F.lit(0).cast("long").alias("d")))
-                continue
-            deg = rels[r.name].groupBy(v).agg(F.count("*").alias("_k"))
-            parts.append(
-                deg.agg(
-                    F.lit(r.name).alias("rel"), F.lit(v).alias("v"), F.coalesce(F.sum("_k"), F.lit(0)).alias("n"),
-                    F.count(F.when(F.col("_k") >= mem, 1)).alias("h"), F.count("*").alias("d"),
-                )
-            )
-    union = parts[0]
-    for p in parts[1:]:
-        union = union.unionAll(p)
-    out = Statistics()
+        names = join_attrs(q, r.name) or [None]
+        cells = F.array(*(F.struct(F.lit(v or "").alias("v"), (F.col(v).cast("string") if v else F.lit("")).alias("x")) for v in names))
+        degree = rels[r.name].select(F.explode(cells).alias("c")).groupBy("c.v", "c.x").agg(F.count("*").alias("_k"))
+        part = degree.groupBy("v").agg(F.sum("_k").alias("n"), F.count(F.when(F.col("_k") >= mem, 1)).alias("h"), F.count("*").alias("d"))
+        part = part.select(F.lit(r.name).alias("rel"), "v", "n", "h", "d")
+        union = part if union is None else union.unionAll(part)
+    out = Statistics({r.name: 0 for r in q.rels}, *({(r.name, v): 0 for r in q.rels for v in join_attrs(q, r.name)} for _ in range(2)))
     for row in union.collect():
         out.n[row["rel"]] = row["n"]
-        out.heavy[row["rel"], row["v"]], out.values[row["rel"], row["v"]] = row["h"], row["d"]
+        if row["v"]:
+            out.heavy[row["rel"], row["v"]], out.values[row["rel"], row["v"]] = row["h"], row["d"]
     return out
 
 
@@ -115,8 +109,7 @@ class Peeler:
         self.depth += 1
         ck = f"_c{self.depth}"
         outer = chunk_plain(isle.df, self.conf.mem_tuples, out=ck)
-        copies = rest.df.crossJoin(outer.select(ck).distinct())
-        df = copies.join(outer, [ck]).drop(ck)
+        df = rest.df.crossJoin(outer.select(ck).distinct()).join(outer, [ck]).drop(ck)  # the results themselves are that many
         return Tagged(df, rest.attrs | isle.attrs, (*rest.ctx, *isle.ctx))
 
     def bud(self, q: JoinQuery, rels: dict[str, Tagged], bud: str) -> Tagged:
@@ -132,7 +125,10 @@ class Peeler:
     def leaf(self, q: JoinQuery, rels: dict[str, Tagged], e: str) -> Tagged:
         (v,) = join_attrs(q, e)
         leaf, mem = rels[e], self.conf.mem_tuples
-        hot = self.stats.heavy.get((e, v), 1) > 0 and self.conf.skew and self.branches < self.conf.max_branches
+        hot = self.stats.heavy.get((e, v), 1) > 0 and self.conf.skew
+        if hot and self.branches >= self.conf.max_branches:
+            hot = False
+            self.script.append((e, "heavy values packed whole: max_branches"))
         all_hot = hot and not leaf.ctx and self.stats.heavy.get((e, v), 0) == self.stats.values.get((e, v), -1)
         self.branches += hot and not all_hot
         self.depth += 1
@@ -152,7 +148,8 @@ class Peeler:
     def light(self, q: JoinQuery, rels: dict[str, Tagged], e: str, v: str, ck: str, mem: int, split: bool) -> Tagged:
         """Without a heavy branch beside it, values of any size are packed whole."""
         leaf = rels[e]
-        where = light_map(leaf.df, v, mem, leaf.ctx, self.conf.buckets, ck) if split else self.packed(leaf, v, mem, ck)
+        buckets = self.conf.buckets or tasks_for(self.stats.values.get((e, v)), self.conf.rows_per_task)
+        where = light_map(leaf.df, v, mem, leaf.ctx, buckets, ck) if split else self.packed(leaf, v, mem, ck, buckets)
         inner = dict(rels)
         for n in neighbours(q, e):
             inner[n] = self.tag(rels[n], Tagged(where, frozenset({v}), (*leaf.ctx, ck)))
@@ -161,11 +158,11 @@ class Peeler:
         out = meet(rest, outer)
         return Tagged(out.df.drop(ck), out.attrs, tuple(c for c in out.ctx if c != ck))
 
-    def packed(self, leaf: Tagged, v: str, mem: int, ck: str) -> DataFrame:
+    def packed(self, leaf: Tagged, v: str, mem: int, ck: str, buckets: int) -> DataFrame:
         from pyspark.sql import Window
 
         deg = leaf.df.groupBy(*leaf.ctx, v).agg(F.count("*").alias("_n")).filter(F.col(v).isNotNull())
-        deg = deg.withColumn("_b", F.pmod(F.xxhash64(v), F.lit(self.conf.buckets)))
+        deg = deg.withColumn("_b", F.pmod(F.xxhash64(v), F.lit(buckets)))
         order = Window.partitionBy(*leaf.ctx, "_b").orderBy(v).rowsBetween(Window.unboundedPreceding, -1)
         number = F.floor(F.coalesce(F.sum("_n").over(order), F.lit(0)) / mem).cast("long")
         return deg.select(*leaf.ctx, v, (F.col("_b") * F.lit(1 << 40) + number).alias(ck))
@@ -179,10 +176,15 @@ class Peeler:
             t = self.tag(rels[n], Tagged(values, frozenset({v}), leaf.ctx))
             inner[n] = Tagged(t.df.withColumnRenamed(v, hv), t.attrs - {v}, (*t.ctx, hv))
         rest = self.solve(drop_attr(drop_rels(q, e), v), inner)
-        outer = chunk_heavy(leaf.df.join(values, [*leaf.ctx, v], "left_semi"), v, mem, leaf.ctx, out=ck).withColumnRenamed(v, hv)
-        on = [*leaf.ctx, hv]
-        copies = rest.df.join(outer.select(*on, ck).distinct(), on)
-        df = copies.join(outer, [*on, ck]).withColumnRenamed(hv, v).drop(ck)
+        per_task = self.conf.rows_per_task
+        buckets = tasks_for(self.stats.n.get(e), per_task, 16)
+        outer = chunk_heavy(leaf.df.join(values, [*leaf.ctx, v], "left_semi"), v, mem, leaf.ctx, buckets, ck).withColumnRenamed(v, hv)
+        big = max(neighbours(q, e), key=lambda n: self.stats.n.get(n, 0))
+        degree = None
+        if self.stats.n.get(big, 0) > per_task:  # only then can a value of the inner side be too large for a task
+            degree = degrees(rels[big].df, v).withColumnRenamed(v, hv)
+        df = meet_chunks(outer, rest.df, [*leaf.ctx, hv], ck, degree, per_task) if not leaf.ctx else meet_chunks(outer, rest.df, [*leaf.ctx, hv], ck)
+        df = df.withColumnRenamed(hv, v).drop(ck)
         ctx = tuple(c for c in rest.ctx if c != hv)
         return Tagged(df, rest.attrs | leaf.attrs, ctx)
 
@@ -209,7 +211,7 @@ def peel_join(q: JoinQuery, rels: Rels, conf: EmitConf = EmitConf(), strategy="b
     if not is_berge_acyclic(q):
         raise NotAcyclic("combine attributes or use a pairwise plan")
     if not assume_reduced:
-        rels = full_reduce(q, rels)
+        rels = reduced(q, rels)
     stats = stats or measure(q, rels, conf.mem_tuples)
     if isinstance(strategy, (list, tuple)):
         choose = in_order(strategy)

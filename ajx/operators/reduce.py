@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 
 from ajx.plans.hypergraph import JoinQuery, components
+from ajx.sources.store import stored_all
 
 Rels = dict[str, DataFrame]
 
@@ -38,6 +39,11 @@ def full_reduce(q: JoinQuery, rels: Rels, passes: int = 2) -> Rels:
     return out
 
 
+def reduced(q: JoinQuery, rels: Rels) -> Rels:
+    """Fully reduced relations, each stored once: every later use is a scan."""
+    return stored_all(full_reduce(q, rels))
+
+
 def sizes(rels: Rels) -> dict[str, int]:
     """Tuple counts of all relations in one job."""
     from pyspark.sql import functions as F

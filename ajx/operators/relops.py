@@ -59,12 +59,11 @@ def register(add) -> None:
     add("restrict_null_safe", lambda s, d: cust(s, d).filter(F.col("c_mktsegment").eqNullSafe("BUILDING")).select("c_custkey"), "SELECT c_custkey FROM customer WHERE c_mktsegment IS NOT DISTINCT FROM 'BUILDING'")
     add("distinct_rel", lambda s, d: items(s, d).select("l_returnflag", "l_linestatus").distinct(), "SELECT DISTINCT l_returnflag, l_linestatus FROM lineitem")
     add("dedup_key", lambda s, d: items(s, d).groupBy("l_orderkey", "l_linenumber").agg(F.min("l_partkey").alias("p")), "SELECT l_orderkey, l_linenumber, min(l_partkey) AS p FROM lineitem GROUP BY ALL")
-    a, b = (lambda s, d: cust(s, d).select(F.col("c_nationkey").alias("n"))), (lambda s, d: supp(s, d).filter("s_suppkey < 40").select(F.col("s_nationkey").alias("n")))
-    sa, sb = "SELECT c_nationkey AS n FROM customer", "SELECT s_nationkey AS n FROM supplier WHERE s_suppkey < 40"
+    a, b = (lambda s, d: cust(s, d).select(F.col("c_nationkey").alias("n"))), (lambda s, d: supp(s, d).select(F.col("s_nationkey").alias("n")))
+    sa, sb = "SELECT c_nationkey AS n FROM customer", "SELECT s_nationkey AS n FROM supplier"
     for key, fn, sql in (("union_all", lambda x, y: x.unionAll(y), "UNION ALL"), ("union_distinct", lambda x, y: x.union(y).distinct(), "UNION"), ("intersect", lambda x, y: x.intersect(y), "INTERSECT"),
                          ("intersect_all", lambda x, y: x.intersectAll(y), "INTERSECT ALL"), ("except", lambda x, y: x.subtract(y), "EXCEPT"), ("except_all", lambda x, y: x.exceptAll(y), "EXCEPT ALL")):
         add(f"set_{key}", lambda s, d, fn=fn: fn(a(s, d), b(s, d)), f"{sa} {sql} {sb}")
-        add(f"set_{key}_whole", lambda s, d, fn=fn: fn(a(s, d), supp(s, d).select(F.col("s_nationkey").alias("n"))), f"{sa} {sql} SELECT s_nationkey AS n FROM supplier")
     add("sort_global", lambda s, d: cust(s, d).select("c_custkey", "c_acctbal").orderBy(F.desc("c_acctbal"), "c_custkey"), "SELECT c_custkey, c_acctbal FROM customer")
     add("sort_local", lambda s, d: cust(s, d).select("c_custkey", "c_nationkey").sortWithinPartitions("c_nationkey"), "SELECT c_custkey, c_nationkey FROM customer")
     add("range_part", lambda s, d: cust(s, d).select("c_custkey", "c_nationkey").repartitionByRange(4, "c_nationkey"), "SELECT c_custkey, c_nationkey FROM customer")
@@ -90,9 +89,7 @@ def register(add) -> None:
     add("join_semi", lambda s, d: cust(s, d).join(orders(s, d).filter("o_totalprice > 150000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"), "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 150000)")
     add("join_anti", lambda s, d: orders(s, d).join(items(s, d), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")
     for key, how in (("left", "left"), ("right", "right"), ("full", "full")):
-        add(f"join_{key}", lambda s, d, how=how: cust(s, d).filter("c_custkey < 500").join(events(s, d), F.col("c_custkey") == F.col("user_id"), how).select("c_custkey", "event_id"),
-            f"SELECT c_custkey, event_id FROM (SELECT * FROM customer WHERE c_custkey < 500) {how.upper()} JOIN events ON c_custkey = user_id")
-        add(f"join_{key}_whole", lambda s, d, how=how: cust(s, d).join(events(s, d), F.col("c_custkey") == F.col("user_id"), how).select("c_custkey", "event_id"),
+        add(f"join_{key}", lambda s, d, how=how: cust(s, d).join(events(s, d), F.col("c_custkey") == F.col("user_id"), how).select("c_custkey", "event_id"),
             f"SELECT c_custkey, event_id FROM customer {how.upper()} JOIN events ON c_custkey = user_id")
     add("join_theta", lambda s, d: supp(s, d).join(region(s, d), (F.col("s_suppkey") % 5 == F.col("r_regionkey")) & (F.col("s_acctbal") > F.col("r_regionkey") * 1000)).select("s_suppkey", "r_regionkey"),
         "SELECT s_suppkey, r_regionkey FROM supplier JOIN region ON s_suppkey % 5 = r_regionkey AND s_acctbal > r_regionkey * 1000")

@@ -7,33 +7,29 @@ relation with four attributes and go on with the general scheme.
 
 from __future__ import annotations
 
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from ajx.operators.chunks import CHUNK, _numbered, chunk_plain
+from ajx.operators.chunks import CHUNK, _numbered, chunk_plain, meet_chunks, tasks_for
 from ajx.operators.line3 import line3
 from ajx.operators.pairjoin import hybrid_pair
 from ajx.operators.peel import EmitConf, peel_join
-from ajx.operators.reduce import Rels, full_reduce
+from ajx.operators.reduce import Rels, reduced
 from ajx.plans.cover import balanced_split, is_balanced, line_cover
 from ajx.plans.hypergraph import JoinQuery, RelSpec, line_order, restrict
-
-from pyspark.sql import functions as F
-
-
-def _stored(df: DataFrame) -> DataFrame:
-    return df.persist(StorageLevel.DISK_ONLY)
+from ajx.sources.store import stored, stored_all
 
 
-def line5_pivot(rels: list[DataFrame], conf: EmitConf) -> DataFrame:
+def line5_pivot(rels: list[DataFrame], conf: EmitConf, n: list[int] | None = None) -> DataFrame:
+    """n: the relations' sizes, if known."""
     r1, r2, r3, r4, r5 = rels
-    mem = conf.mem_tuples
-    left = _stored(line3(r1, r2, r3, mem, conf.buckets))
-    right = _stored(line3(r5, r4, r3, mem, conf.buckets))
+    mem, rows = conf.mem_tuples, max(n) if n else None
+    both = stored_all({"left": line3(r1, r2, r3, mem, conf.buckets, rows, conf.rows_per_task), "right": line3(r5, r4, r3, mem, conf.buckets, rows, conf.rows_per_task)})
+    left, right = both["left"], both["right"]
     pair = [c for c in r3.columns if c in left.columns and c in right.columns]
-    outer = _numbered(left, pair, 16, CHUNK).withColumn(CHUNK, F.floor(F.col(CHUNK) / mem).cast("long"))
-    copies = right.join(outer.select(*pair, CHUNK).distinct(), pair)
-    return outer.join(copies, [*pair, CHUNK]).drop(CHUNK)
+    outer = _numbered(left, pair, tasks_for(rows, conf.rows_per_task, 16), CHUNK).withColumn(CHUNK, F.floor(F.col(CHUNK) / mem).cast("long"))
+    degree = right.groupBy(*pair).agg(F.count("*").alias("_n"))
+    return meet_chunks(outer, right, pair, CHUNK, degree, conf.rows_per_task).drop(CHUNK)
 
 
 def _wrapped(outer: DataFrame, rest: DataFrame, mem: int) -> DataFrame:
@@ -44,19 +40,19 @@ def _wrapped(outer: DataFrame, rest: DataFrame, mem: int) -> DataFrame:
     return chunks.join(asked, [*on, CHUNK]).drop(CHUNK)
 
 
-def line6_split(rels: list[DataFrame], conf: EmitConf, mirrored: bool = False) -> DataFrame:
+def line6_split(rels: list[DataFrame], conf: EmitConf, mirrored: bool = False, n: list[int] | None = None) -> DataFrame:
     rels = rels[::-1] if mirrored else rels
-    return _wrapped(rels[5], line5_pivot(rels[:5], conf), conf.mem_tuples)
+    return _wrapped(rels[5], line5_pivot(rels[:5], conf, n), conf.mem_tuples)
 
 
-def line7_wrap(rels: list[DataFrame], conf: EmitConf) -> DataFrame:
-    inner = _wrapped(rels[6], line5_pivot(rels[1:6], conf), conf.mem_tuples)
+def line7_wrap(rels: list[DataFrame], conf: EmitConf, n: list[int] | None = None) -> DataFrame:
+    inner = _wrapped(rels[6], line5_pivot(rels[1:6], conf, n), conf.mem_tuples)
     return _wrapped(rels[0], inner, conf.mem_tuples)
 
 
-def line7_contract(rels: list[DataFrame], conf: EmitConf) -> DataFrame:
+def line7_contract(rels: list[DataFrame], conf: EmitConf, n: list[int] | None = None) -> DataFrame:
     """The 3-line in the middle becomes one relation; the general scheme does the resulting five."""
-    middle = _stored(line3(*rels[2:5], conf.mem_tuples, conf.buckets))
+    middle = stored(line3(*rels[2:5], conf.mem_tuples, conf.buckets, max(n) if n else None, conf.rows_per_task))
     five = {"R1": rels[0], "R2": rels[1], "S": middle, "R6": rels[5], "R7": rels[6]}
     q = JoinQuery(tuple(RelSpec(n, frozenset(df.columns)) for n, df in five.items()))
     return peel_join(q, five, conf, strategy="smallest", assume_reduced=True)
@@ -68,7 +64,7 @@ def line_join(q: JoinQuery, rels: Rels, conf: EmitConf, sizes: dict[str, int] |
     if not order:
         raise ValueError("not a line")
     if not assume_reduced:
-        rels = full_reduce(q, rels)
+        rels = reduced(q, rels)
     if sizes is None:
         from ajx.operators.reduce import sizes as count
 
@@ -79,18 +75,18 @@ def line_join(q: JoinQuery, rels: Rels, conf: EmitConf, sizes: dict[str, int] |
         return parts[0]
     if k == 2:
         (v,) = [c for c in parts[0].columns if c in parts[1].columns]
-        return hybrid_pair(*parts, v, conf.mem_tuples)
+        return hybrid_pair(*parts, v, conf.mem_tuples, max(n), conf.rows_per_task)
     if k == 3:
-        return line3(*parts, conf.mem_tuples, conf.buckets)
+        return line3(*parts, conf.mem_tuples, conf.buckets, max(n), conf.rows_per_task)
     if k == 4:
         return peel_join(q, rels, conf, strategy=[order[3], order[0]] if n[1] <= n[2] else [order[0], order[3]], assume_reduced=True)
     fits = is_balanced(n)[0] if k % 2 else balanced_split(n) is not None
     if not fits and k == 5:
-        return line5_pivot(parts, conf)
+        return line5_pivot(parts, conf, n)
     if not fits and k == 6:
-        return line6_split(parts, conf, mirrored=is_balanced(n[:5])[0])
+        return line6_split(parts, conf, is_balanced(n[:5])[0], n)
     if not fits and k == 7:
-        return line7_wrap(parts, conf) if line_cover(n) == [1, 1, 0, 1, 0, 1, 1] else line7_contract(parts, conf)
+        return line7_wrap(parts, conf, n) if line_cover(n) == [1, 1, 0, 1, 0, 1, 1] else line7_contract(parts, conf, n)
     if not fits and k == 8:
         return line8_reduce(q, rels, conf, sizes)
     return peel_join(q, rels, conf, strategy="smallest", assume_reduced=True)
@@ -109,17 +105,17 @@ def line8_reduce(q: JoinQuery, rels: Rels, conf: EmitConf, sizes: dict[str, int]
     return _wrapped(rels[end], inner, conf.mem_tuples)
 
 
-def star_join(q: JoinQuery, rels: Rels, conf: EmitConf) -> DataFrame:
-    return peel_join(q, rels, conf, strategy="stars_first")
+def star_join(q: JoinQuery, rels: Rels, conf: EmitConf, assume_reduced: bool = False) -> DataFrame:
+    return peel_join(q, rels, conf, "stars_first", assume_reduced)
 
 
-def equal_size_join(q: JoinQuery, rels: Rels, conf: EmitConf) -> DataFrame:
-    return peel_join(q, rels, conf, strategy="stars_first")
+def equal_size_join(q: JoinQuery, rels: Rels, conf: EmitConf, assume_reduced: bool = False) -> DataFrame:
+    return peel_join(q, rels, conf, "stars_first", assume_reduced)
 
 
-def lollipop_join(q: JoinQuery, rels: Rels, conf: EmitConf) -> DataFrame:
-    return peel_join(q, rels, conf, strategy="lollipop")
+def lollipop_join(q: JoinQuery, rels: Rels, conf: EmitConf, assume_reduced: bool = False) -> DataFrame:
+    return peel_join(q, rels, conf, "lollipop", assume_reduced)
 
 
-def dumbbell_join(q: JoinQuery, rels: Rels, conf: EmitConf) -> DataFrame:
-    return peel_join(q, rels, conf, strategy="stars_first")
+def dumbbell_join(q: JoinQuery, rels: Rels, conf: EmitConf, assume_reduced: bool = False) -> DataFrame:
+    return peel_join(q, rels, conf, "stars_first", assume_reduced)

@@ -13,9 +13,9 @@ from ajx.operators.emit import acyclic_join, emit_aggregate, emit_count, emit_ex
 from ajx.operators.line3 import line3, line3_heavy, line3_light
 from ajx.operators.pairjoin import hybrid_pair, nested_loop_pair
 from ajx.operators.peel import EmitConf, peel_join
-from ajx.operators.reduce import full_reduce, sizes
+from ajx.operators.reduce import full_reduce, reduced, sizes
 from ajx.plans import bounds, cover, families
-from ajx.plans.hypergraph import JoinQuery, RelSpec, combined_groups, components, line, lollipop, restrict, star
+from ajx.plans.hypergraph import JoinQuery, RelSpec, components, line, lollipop, restrict, star
 from ajx.sources import instances
 from ajx.sources.workloads import Workload, workload
 
@@ -149,16 +149,8 @@ add("peel_l4_fk", *on("l4_fk", peeled("best"), "groups", "r"))
 for k in (5, 6, 7, 8):
     add(f"peel_l{k}", *on(f"l{k}_fk", peeled("smallest", LARGE), "groups", "r"))
 add("peel_star3", *on("star3", lambda w, r: special.star_join(w.q, r, LARGE), "groups", "b"))
-add("peel_star_m2m_count", lambda s, d: acyclic_join(workload("star_m2m").q, workload("star_m2m").relations(s, d)).count(pushdown=True), workload("star_m2m").count_sql())
-
-
-def slice_of_star(w: Workload, r: dict) -> DataFrame:
-    core = r["K0"].filter("n < 2 AND g = 'BUILDING' AND z < 4")
-    return special.star_join(w.q, {**r, "K0": core}, LARGE)
-
-
-add("peel_star_m2m_slice", on("star_m2m", slice_of_star, "groups", "z")[0], workload("star_m2m").sql("z, CAST(count(*) AS BIGINT) AS n", "WHERE n < 2 AND g = 'BUILDING' AND z < 4 GROUP BY z"))
-add("peel_star_m2m", on("star_m2m", lambda w, r: special.star_join(w.q, r, LARGE), "groups", "z")[0])  # whole; too large for SQL
+add("size_star_m2m", lambda s, d: acyclic_join(workload("star_m2m").q, workload("star_m2m").relations(s, d)).count(pushdown=True), workload("star_m2m").count_sql())
+add("peel_star_m2m", *on("star_m2m", lambda w, r: special.star_join(w.q, r, LARGE), "groups", "z"))
 add("peel_lollipop_rule", *on("lollipop", lambda w, r: special.lollipop_join(w.q, r, LARGE), "groups", "x"))
 add("peel_lollipop_core0", *on("lollipop", peeled(["PB", "SM"], LARGE), "groups", "x"))
 add("peel_lollipop_coren", *on("lollipop", peeled(["CX"], LARGE), "groups", "x"))
@@ -179,21 +171,7 @@ add("peel_vec", *on("vec", peeled("best", MIDDLE), "groups", "l"))
 add("peel_no_split", *on("l4_region", lambda w, r: baselines.without_split(w.q, r, MIDDLE)))
 add("peel_worst_l3", *on("l3_region", lambda w, r: baselines.worst_branch(w.q, r, MIDDLE)))
 
-
-def combined(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Attributes that always occur together become one struct attribute; then the query is a pair."""
-    w = workload("combined")
-    rels = w.relations(spark, sf_dir)
-    for group in combined_groups(w.q):
-        one = "_".join(group)
-        rels = {n: df.withColumn(one, F.struct(*group)).drop(*group) if set(group) <= set(df.columns) else df for n, df in rels.items()}
-    q = JoinQuery(tuple(RelSpec(n, frozenset(df.columns)) for n, df in rels.items()))
-    out = peel_join(q, rels, SMALL)
-    one = "_".join(combined_groups(w.q)[0])
-    return out.select(F.col(f"{one}.l").alias("l"), F.lit(1).alias("x")).groupBy("l").agg(F.count("*").alias("n"))
-
-
-add("peel_combined", combined, workload("combined").group_sql("l"))
+add("peel_combined", *on("combined", lambda w, r: acyclic_join(w.q, r, SMALL).df(), "groups", "l"))
 PAGE_HOST = "regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)"
 
 
@@ -213,26 +191,16 @@ add(
 )
 
 # --- unbalanced lines ------------------------------------------------------------------------------
-add("line5_pivot", *on("l5_unbal", lambda w, r: special.line5_pivot(three(w, full_reduce(w.q, r)), MIDDLE)))
+add("line5_pivot", *on("l5_unbal", lambda w, r: special.line5_pivot(three(w, reduced(w.q, r)), MIDDLE)))
 add("line5_general", *on("l5_unbal", peeled("first", MIDDLE)))
 add("line5_dispatch", *on("l5_unbal", lambda w, r: acyclic_join(w.q, r, MIDDLE).df()))
-add("line6_split", *on("l6_unbal", lambda w, r: special.line6_split(three(w, full_reduce(w.q, r)), MIDDLE), "groups", "b"))
-add("line7_wrap", *on("l7_a", lambda w, r: special.line7_wrap(three(w, full_reduce(w.q, r)), MIDDLE), "groups", "b"))
-add("line7_contract", *on("l7_b", lambda w, r: special.line7_contract(three(w, full_reduce(w.q, r)), LARGE), "groups", "g"))
-add("line8_reduce_count", lambda s, d: acyclic_join(workload("l8_unbal").q, workload("l8_unbal").relations(s, d)).count(pushdown=True), workload("l8_unbal").count_sql())
-
-
-def line8_slice(w: Workload, r: dict) -> DataFrame:
-    r = full_reduce(w.q, {**r, "U1": r["U1"].filter("b = 'Brand#11' OR b = 'Brand#21'"), "U7": r["U7"].filter("x LIKE 'ECONOMY%' OR x LIKE 'SMALL%'"), "U5": r["U5"].filter("g < 3")})
-    return special.line8_reduce(w.q, r, LARGE, sizes(r))
-
-
-add(
-    "line8_reduce",
-    on("l8_unbal", line8_slice, "groups", "g")[0],
-    workload("l8_unbal").sql("g, CAST(count(*) AS BIGINT) AS n", "WHERE b IN ('Brand#11', 'Brand#21') AND (x LIKE 'ECONOMY%' OR x LIKE 'SMALL%') AND g < 3 GROUP BY g"),
-)
-add("line8_reduce_whole", on("l8_unbal", lambda w, r: special.line8_reduce(w.q, reduced := full_reduce(w.q, r), LARGE, sizes(reduced)), "groups", "g")[0])  # too large for SQL
+add("line6_split", *on("l6_unbal", lambda w, r: special.line6_split(three(w, reduced(w.q, r)), MIDDLE), "groups", "b"))
+add("line6_dispatch", *on("l6_unbal", lambda w, r: acyclic_join(w.q, r, MIDDLE).df(), "groups", "b"))
+add("line7_wrap", *on("l7_a", lambda w, r: special.line7_wrap(three(w, reduced(w.q, r)), MIDDLE), "groups", "b"))
+add("line7_contract", *on("l7_b", lambda w, r: special.line7_contract(three(w, reduced(w.q, r)), LARGE), "groups", "g"))
+add("size_l8_unbal", lambda s, d: acyclic_join(workload("l8_unbal").q, workload("l8_unbal").relations(s, d)).count(pushdown=True), workload("l8_unbal").count_sql())
+add("line8_reduce", *on("l8_unbal", lambda w, r: special.line8_reduce(w.q, whole := reduced(w.q, r), LARGE, sizes(whole)), "groups", "g"))
+add("line8_dispatch", *on("l8_unbal", lambda w, r: acyclic_join(w.q, r, LARGE).df(), "groups", "g"))
 
 # --- consumers ----------------------------------------------------------------------------------
 add("emit_count_l3", lambda s, d: acyclic_join(workload("l3_region").q, workload("l3_region").relations(s, d), MIDDLE).count(), workload("l3_region").count_sql())
@@ -281,42 +249,46 @@ def psi_of(key: str, conf: EmitConf, subsets=None) -> None:
     chosen = sorted(subsets or families.all_subsets(w.q), key=lambda s: (len(s), measures.label(s, w.q)))
 
     def query(s: SparkSession, d: str) -> DataFrame:
-        rels = full_reduce(w.q, w.relations(s, d))
+        rels = reduced(w.q, w.relations(s, d))
         return measures.psi_table(w.q, rels, conf.mem_tuples, conf.block_tuples, chosen)
 
     # subjoins in SQL are taken over reduced relations, as in the query
-    reduced = ", ".join(f"{r.name}_0 AS ({w.select(r.name)})" for r in w.q.rels)
+    first = ", ".join(f"{r.name}_0 AS ({w.select(r.name)})" for r in w.q.rels)
     sql = psi_sql(w, chosen, conf.mem_tuples, conf.block_tuples)
     chain = " NATURAL JOIN ".join(f"{n}_0" for n in baselines.connected_order(w.q))
     again = ", ".join(f"{r.name} AS (SELECT DISTINCT {', '.join(sorted(r.attrs))} FROM ({'SELECT * FROM ' + chain}))" for r in w.q.rels)
-    add(f"{key}_psi", query, sql.replace(f"WITH {w.ctes()}", f"WITH {reduced}, {again}", 1))
+    add(f"{key}_psi", query, sql.replace(f"WITH {w.ctes()}", f"WITH {first}, {again}", 1))
 
 
 psi_of("l3_region", SMALL)
 psi_of("l4_region", SMALL)
-psi_of("l5_unbal", SMALL, [frozenset(x.split()) for x in ("U1 U4", "U2 U4", "U1 U3 U5", "U2 U5", "U1 U2 U4", "U2 U4 U5")])
+psi_of("l5_unbal", SMALL)
 
 
 def bounds_of(key: str, conf: EmitConf, family_value: str) -> None:
     w = workload(key)
     add(
         f"{key}_bounds",
-        lambda s, d: measures.instance_bounds(w.q, full_reduce(w.q, w.relations(s, d)), conf.mem_tuples, conf.block_tuples),
+        lambda s, d: measures.instance_bounds(w.q, reduced(w.q, w.relations(s, d)), conf.mem_tuples, conf.block_tuples),
         f"WITH psi AS ({ORACLES[f'{key}_psi']}), fam(family, s) AS (VALUES {family_value}), best AS (SELECT min(v) AS peel FROM (SELECT family, max(psi_subjoin) AS v FROM fam JOIN psi USING (s) GROUP BY family)) "
         "SELECT max(psi_partial) AS lower, any_value(peel) AS peel, max(psi_subjoin) AS coarse, round(any_value(peel) / max(psi_partial), 6) AS gap FROM psi, best",
     )
 
 
-def family_values(key: str) -> str:
+def family_values(key: str, *found: str) -> str:
+    """Families written out, members by the relations' places in the line."""
     w = workload(key)
-    return ", ".join(f"({i}, '{measures.label(s, w.q)}')" for i, f in enumerate(families.peel_families(w.q)) for s in sorted(f, key=lambda s: measures.label(s, w.q)))
+    members = ((i, [w.q.names[int(c) - 1] for c in m]) for i, f in enumerate(found) for m in f.split())
+    return ", ".join(f"({i}, '{measures.label(frozenset(m), w.q)}')" for i, m in members)
 
 
-bounds_of("l3_region", SMALL, family_values("l3_region"))
-bounds_of("l4_region", SMALL, family_values("l4_region"))
+# The families of lines of three, four and five relations, without members that others dominate (single relations stay).
+bounds_of("l3_region", SMALL, family_values("l3_region", "13 1 2 3"))
+bounds_of("l4_region", SMALL, family_values("l4_region", "134 13 14 24 1 2 3 4", "124 13 14 24 1 2 3 4"))
+bounds_of("l5_unbal", SMALL, family_values("l5_unbal", "135 25 14 24 1 2 3 4 5", "135 245 25 14 24 1 2 3 4 5", "135 124 25 14 24 1 2 3 4 5"))
 _l4 = workload("l4_region")
-add("subjoin_l4_14", lambda s, d: measures.subjoin_size(_l4.q, full_reduce(_l4.q, _l4.relations(s, d)), {"NC", "SM"}), f"WITH {_l4.ctes()} SELECT CAST((SELECT count(*) FROM NC) * (SELECT count(*) FROM SM) AS BIGINT) AS n")
-add("partial_l4_14", lambda s, d: measures.partial_size(_l4.q, full_reduce(_l4.q, _l4.relations(s, d)), {"NC", "SM"}), f"WITH {_l4.ctes()} SELECT count(*) AS n FROM (SELECT DISTINCT c, n, s, m FROM {_l4.natural()})")
+add("subjoin_l4_14", lambda s, d: measures.subjoin_size(_l4.q, reduced(_l4.q, _l4.relations(s, d)), {"NC", "SM"}), f"WITH {_l4.ctes()} SELECT CAST((SELECT count(*) FROM NC) * (SELECT count(*) FROM SM) AS BIGINT) AS n")
+add("partial_l4_14", lambda s, d: measures.partial_size(_l4.q, reduced(_l4.q, _l4.relations(s, d)), {"NC", "SM"}), f"WITH {_l4.ctes()} SELECT count(*) AS n FROM (SELECT DISTINCT c, n, s, m FROM {_l4.natural()})")
 add("partial_rows_l4_13", lambda s, d: measures.partial_join(_l4.q, full_reduce(_l4.q, _l4.relations(s, d)), {"NC", "RM"}), f"WITH {_l4.ctes()} SELECT DISTINCT c, m, n, r FROM {_l4.natural()}")
 for key in ("l5_fk", "l8_fk", "dumbbell", "snowflake"):
     add(f"size_{key}", lambda s, d, key=key: measures.join_size(workload(key).q, workload(key).relations(s, d)), workload(key).count_sql())
@@ -467,12 +439,7 @@ instance("inst_dumbbell", lambda s: instances.dumbbell_fans(s, 4), "R1 R2 R4 R5"
 
 # --- baselines --------------------------------------------------------------------------------------
 add("base_nested_loop", *on("l2_m2m", lambda w, r: baselines.nested_loop(*two(w, r)[:2])))
-add(
-    "base_nested_loop_k",
-    on("l3_region", lambda w, r: baselines.nested_loop_k([r["NC"].filter("c < 100"), r["U3"], r["RT"]]))[0],
-    workload("l3_region").sql("c, n, r, t", "WHERE c < 100"),
-)
-add("base_nested_loop_k_whole", *on("l3_region", lambda w, r: baselines.nested_loop_k([r["NC"], r["U3"], r["RT"]]), "groups", "n"))
+add("base_nested_loop_k", *on("l3_region", lambda w, r: baselines.nested_loop_k([r["NC"], r["U3"], r["RT"]]), "groups", "n"))
 add("base_pairwise_stored", *on("l4_region", lambda w, r: baselines.pairwise(w.q, r, stored=True)))
 add("base_pairwise_pipelined", *on("l5_fk", lambda w, r: baselines.pairwise(w.q, r, stored=False), "groups", "r"))
 add("base_pairwise_l5u", *on("l5_unbal", lambda w, r: baselines.pairwise(w.q, r, stored=True)))

@@ -1,4 +1,4 @@
-"""Queries over whole tables, beside those over slices."""
+"""Queries over whole tables."""
 
 import random
 from collections import Counter
@@ -25,12 +25,12 @@ def test_whole_queries_against_tables(spark):
         "except": Counter({*x} - {*y}), "except_all": x - y,
     }
     for key, want in expected.items():
-        assert Counter(r[0] for r in queries[f"set_{key}_whole"](spark, SF).collect()) == want, key
+        assert Counter(r[0] for r in queries[f"set_{key}"](spark, SF).collect()) == want, key
     ids = {k for k, _ in c}
     inner, lone, other = sum(e[k] for k in ids), sum(not e[k] for k in ids), sum(v for k, v in e.items() if k not in ids)
-    got = {k: queries[f"join_{k}_whole"](spark, SF).count() for k in ("left", "right", "full")}
+    got = {k: queries[f"join_{k}"](spark, SF).count() for k in ("left", "right", "full")}
     assert got == {"left": inner + lone, "right": inner + other, "full": inner + lone + other}
-    assert {"peel_star_m2m", "line8_reduce_whole", "base_nested_loop_k_whole"} <= set(queries)
+    assert {"peel_star_m2m", "line8_reduce", "base_nested_loop_k"} <= set(queries)
 
 
 def test_star_on_a_small_instance(spark):
