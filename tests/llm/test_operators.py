@@ -106,9 +106,14 @@ def test_line_crf():
     assert labels.tolist() == [1, 0, 1] and dup == 0
     rng = np.random.default_rng(1)
     for _ in range(20):
-        score, change = rng.normal(size=7), abs(rng.normal())
-        best = max(((sum(s for s, y in zip(score, ys) if y) - change * sum(a != b for a, b in zip(ys, ys[1:]))), ys) for ys in ([(k >> i) & 1 for i in range(7)] for k in range(128)))
-        assert line_crf.viterbi(score, change).tolist() == best[1]
+        score, enter, leave = rng.normal(size=7), *abs(rng.normal(size=2))
+        cost = lambda ys: sum({(0, 1): enter, (1, 0): leave}.get(ab, 0) for ab in zip(ys, ys[1:]))
+        every = [[(k >> i) & 1 for i in range(7)] for k in range(128)]
+        value = [sum(s for s, y in zip(score, ys) if y) - cost(ys) for ys in every]
+        assert line_crf.viterbi(score, enter, leave).tolist() == every[int(np.argmax(value))]
+        p, into, out = line_crf.marginals(np.vstack([score, score]), enter, leave, np.array([[True] * 7, [True] * 4 + [False] * 3]))
+        weight = np.exp(value) / np.exp(value).sum()
+        assert np.allclose(p[0], weight @ np.array(every)) and not p[1, 4:].any()
     words = "a b c d e f g h a b c d e f g h z".split()
     assert line_crf.repeated_words(words) == 16 and line_crf.repeated_words(words[:9]) == 0
     x = [np.c_[np.ones(6), rng.normal(size=6)] for _ in range(30)]
