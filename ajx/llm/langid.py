@@ -8,9 +8,9 @@ softmax of the languages' mean score, sharpened by a bounded number of words.
 
 The model is fitted on a bounded sample of labelled rows: about `sample_rows` per
 language, chosen by a hash of the id.  The word table holds words seen at least
-`min_count` times in that sample, over all languages together; n-grams come from all its
-words, so each language of the sample is learned, however few words it has.  Both tables
-are bounded by the sample.
+`min_count` times in that sample, over all languages together.  N-grams come from all its
+words, and those of one or two characters all stay, so each language of the sample is
+learned, however few words it has.  Both tables are bounded by the sample.
 
 Null text and text without a letter: language `und`, score 0.  With nothing to learn
 from, every text is `und`.  An empty table gives an empty result.  Columns named lang_pred
@@ -26,10 +26,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ajx.llm.common import held_out, table
+from ajx.llm.common import held_out, stash, table
 
 LETTERS = re.compile(r"[^\W\d_]+").findall
 SAMPLE_ROWS, MIN_COUNT, ORDER = 2000, 3, 4
@@ -99,26 +99,48 @@ class Model:
         return self.langs[best], float(z[best] / z.sum())
 
 
-def train(word_counts: dict[str, Counter], order: int = ORDER, min_count: int = MIN_COUNT) -> Model:
-    langs = sorted(word_counts)
-    seen: dict[str, np.ndarray] = defaultdict(lambda: np.zeros(len(langs)))
-    grams: dict[str, np.ndarray] = defaultdict(lambda: np.zeros(len(langs)))
-    for i, lang in enumerate(langs):
-        for w, c in word_counts[lang].items():
-            seen[w][i] += c
-            padded = f"^{w}$"
-            for n in range(1, order + 1):
-                for at in range(len(padded) - n + 1):
-                    grams[padded[at : at + n]][i] += c
-    totals = np.array([max(1, sum(word_counts[lang].values())) for lang in langs], float)
-    words = {w: c for w, c in seen.items() if c.sum() >= min_count}
-    by_length: dict[int, np.ndarray] = defaultdict(lambda: np.zeros(len(langs)))
-    for g, c in grams.items():
-        by_length[len(g)] += c
-    logs = [np.log((c + SMOOTH) / (totals + SMOOTH * len(seen))) for c in words.values()]
-    logs += [np.log((c + SMOOTH) / (by_length[len(g)] + SMOOTH * len(grams))) for g, c in grams.items()]
-    table = np.array(logs) if logs else np.zeros((0, len(langs)))
-    return Model(langs, {w: i for i, w in enumerate(words)}, {g: len(words) + i for i, g in enumerate(grams)}, table, order)
+def _frequent(counts: DataFrame, key: str, keep: Column) -> tuple[pd.DataFrame, int]:
+    """Rows of (lang, key, n) whose key `keep` accepts by its `total` over all languages, and the number of different keys."""
+    totals = stash(counts.groupBy(key).agg(F.sum("n").alias("total")))
+    kept = counts.join(totals.filter(keep).select(key), key, "left_semi").toPandas()  # bounded by the sample
+    return kept, totals.count()
+
+
+def _logs(rows: pd.DataFrame, key: str, langs: list[str], whole: np.ndarray, kinds: int) -> tuple[list[str], np.ndarray]:
+    """Keys, and a row of smoothed log frequencies for each.  whole: counts the frequencies refer to, a row for each key or one for all."""
+    codes, keys = pd.factorize(rows[key], sort=True)
+    table = np.zeros((len(keys), len(langs)))
+    np.add.at(table, (codes, np.searchsorted(langs, rows["lang"])), rows["n"].to_numpy(float))
+    whole = whole(keys) if callable(whole) else whole
+    return list(keys), np.log((table + SMOOTH) / (whole + SMOOTH * kinds))
+
+
+def train(counted: DataFrame, order: int = ORDER, min_count: int = MIN_COUNT) -> Model:
+    """counted: (lang, word, n).  The n-grams are counted on the executors; the driver gets the kept words and n-grams."""
+
+    def split(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            found: dict[str, Counter] = defaultdict(Counter)
+            for lang, w, c in zip(batch["lang"], batch["word"], batch["n"]):
+                padded, own = f"^{w}$", found[lang]
+                for n in range(1, order + 1):
+                    for at in range(len(padded) - n + 1):
+                        own[padded[at : at + n]] += c
+            for lang, grams in found.items():
+                yield pd.DataFrame({"lang": lang, "gram": list(grams), "n": list(grams.values())})
+
+    grams = stash(counted.mapInPandas(split, "lang string, gram string, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n")))
+    words, n_words = _frequent(counted, "word", F.col("total") >= min_count)
+    pieces, n_grams = _frequent(grams, "gram", (F.col("total") >= min_count) | (F.length("gram") <= 2))
+    per_lang = {r["lang"]: r["n"] for r in counted.groupBy("lang").agg(F.sum("n").alias("n")).collect()}
+    langs = sorted(per_lang)
+    by_length = np.zeros((order + 1, len(langs)))
+    for r in grams.groupBy("lang", F.length("gram").alias("k")).agg(F.sum("n").alias("n")).collect():
+        by_length[min(order, r["k"]), langs.index(r["lang"])] += r["n"]
+    known, logs = _logs(words, "word", langs, np.array([max(1, per_lang[x]) for x in langs], float), n_words)
+    parts, more = _logs(pieces, "gram", langs, lambda keys: by_length[[len(g) for g in keys]], n_grams)
+    table = np.concatenate([logs, more])
+    return Model(langs, {w: i for i, w in enumerate(known)}, {g: len(known) + i for i, g in enumerate(parts)}, table, order)
 
 
 def labelled_sample(docs: DataFrame, id_col: str, lang_col: str, rows: int) -> DataFrame:
@@ -144,9 +166,7 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_co
 
     slim = sample.select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
     counted = slim.mapInPandas(count, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n"))
-    rows = counted.toPandas()  # bounded by the sample
-    counts = {lang: Counter(dict(zip(g["word"], g["n"].astype(int)))) for lang, g in rows.groupby("lang")}
-    return train(counts)
+    return train(stash(counted))
 
 
 def identify(docs: DataFrame, model: Model, keep: list[str], text_col: str = "text") -> DataFrame:
