@@ -11,7 +11,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from ajx.llm import decontaminate, html_text, langid, line_crf, line_dedup, mixing, near_copies, secrets, simhash, url_filter
+from ajx.llm import decontaminate, html_text, langid, line_crf, line_dedup, mixing, secrets, simhash, url_filter
 from ajx.llm.registry import QUERIES
 
 SF = "/root/testdata/sf0.001"
@@ -208,4 +208,4 @@ def test_empty_tables(spark):
     assert line_crf.quality_by_lines(docs).count() == 0 and line_crf.trained([]) is line_crf.PRIOR
     assert mixing.mix(docs).count() == 0 and secrets.scan_secrets(docs).count() == 0
     assert langid.identify(docs, langid.fit(docs), ["doc_id"]).count() == 0
-    assert simhash.near_duplicate_classes(docs).count() == 0 and near_copies.keep_one_per_class(docs).count() == 0
+    assert simhash.near_duplicate_classes(docs).count() == 0 and simhash.keep_one_per_class(docs).count() == 0
