@@ -9,15 +9,20 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ajx.llm import decontaminate, langid, line_dedup, mixing, near_copies
+from ajx.llm import decontaminate, langid, line_dedup, mixing, simhash
 from ajx.llm.common import drop_stash, stash, table
 
+MAX_BITS = 5
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language can't be told (no letters, or no text) go.  Labels stay as they are."""
+    """Documents whose language can't be told (no letters, or no text) go.  Labels stay as they are.
+
+    Where there is nothing to learn from, no document is rejected."""
     model = langid.fit(docs)
+    if not model.langs:
+        return docs
     known = langid.identify(docs, model, list(docs.columns))
     return known.filter(F.col("lang_pred") != "und").drop("lang_pred", "lang_score")
 
@@ -31,9 +36,9 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 def simhash_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near-duplicates stays, the one with the smallest id.
 
-    Near-duplicates have Jaccard 0.8 or more on shingles of five words.  A bound on SimHash bits does not cover
-    that, so the stage keeps its name but finds them by an exact join of the shingle sets."""
-    return near_copies.keep_one_per_class(docs, shingle=5).select(*docs.columns)
+    Fingerprints are of shingles of five words and link at up to MAX_BITS differing bits: that is fewer than a Jaccard
+    similarity of 0.8 can cause, so copies that differ more stay (the README has the measured share)."""
+    return simhash.keep_one_per_class(docs, shingle=5, max_bits=MAX_BITS).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
