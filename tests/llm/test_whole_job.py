@@ -9,7 +9,7 @@ DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
 def test_near_duplicate_stage_against_brute_force(spark):
     import corpus_pipeline
-    from ajx.llm.simhash import text_fingerprint
+    from ajx.llm.simhash import text_fingerprints
 
     rng = np.random.default_rng(3)
     texts = [None, "", "one two", "One  two", "one two three"]
@@ -21,7 +21,7 @@ def test_near_duplicate_stage_against_brute_force(spark):
             copy = list(words)
             copy[rng.integers(len(words))] = f"e{rng.integers(0, 10**6)}"
             texts.append(" ".join(copy + boiler))
-    prints = [text_fingerprint(t, 5) & (1 << 64) - 1 for t in texts]
+    prints = [[p & (1 << 64) - 1 for p in text_fingerprints(t, 5, corpus_pipeline.PRINTS)] for t in texts]
     root = list(range(len(texts)))
 
     def find(i):
@@ -31,15 +31,36 @@ def test_near_duplicate_stage_against_brute_force(spark):
 
     for i, a in enumerate(prints):
         for j in range(i):
-            if (a ^ prints[j]).bit_count() <= corpus_pipeline.MAX_BITS:
+            if any((p ^ q).bit_count() <= corpus_pipeline.MAX_BITS for p, q in zip(a, prints[j])):
                 x, y = sorted((find(i), find(j)))
                 root[y] = x
     expected = sorted(i for i in range(len(texts)) if find(i) == i)
-    assert 25 < len(expected) < len(texts) - 40
+    assert 25 < len(expected) < len(texts) - 90
     docs = spark.createDataFrame([(i, t, None, None, None) for i, t in enumerate(texts)], DOCS)
     assert sorted(r["doc_id"] for r in corpus_pipeline.simhash_dedup(spark, docs, "").collect()) == expected
 
 
+def test_several_fingerprints_are_independent_and_find_more():
+    from ajx.llm.simhash import text_fingerprint, text_fingerprints
+
+    rng = np.random.default_rng(4)
+    words = [f"w{k}" for k in rng.integers(0, 10**6, 300)]
+    base = text_fingerprints(" ".join(words), 5, 8)
+    assert len(set(base)) == 8 and base[0] == text_fingerprint(" ".join(words), 5)
+    assert text_fingerprints("", 5, 3) == [0, 0, 0] and text_fingerprints(" ".join(words), 5, 3, block=7) == base[:3]
+    first = some = other = 0
+    for _ in range(200):
+        copy = list(words)
+        for at in rng.choice(300, 3, replace=False):  # some 15 of 296 shingles: Jaccard about 0.9
+            copy[at] = f"e{rng.integers(10**6)}"
+        apart = [((p ^ q) & (1 << 64) - 1).bit_count() for p, q in zip(base, text_fingerprints(" ".join(copy), 5, 8))]
+        first, some = first + (apart[0] <= 5), some + (min(apart) <= 5)
+        copy = [w if k % 25 else f"x{k}" for k, w in enumerate(copy)]  # some 75 of 296 shingles: Jaccard below 0.6
+        apart = [((p ^ q) & (1 << 64) - 1).bit_count() for p, q in zip(base, text_fingerprints(" ".join(copy), 5, 8))]
+        other += min(apart) <= 5
+    assert some >= 180 and some > first and other <= 20
+
+
 def test_entropy_finds_random_tokens_of_every_class(spark):
     rng = np.random.default_rng(5)
     low, digits = "abcdefghijklmnopqrstuvwxyz", "0123456789"
