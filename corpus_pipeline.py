@@ -13,6 +13,7 @@ from ajx.llm import decontaminate, langid, line_dedup, mixing, simhash
 from ajx.llm.common import drop_stash, stash, table
 
 MAX_BITS = 5
+PRINTS = 8
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
@@ -36,9 +37,10 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 def simhash_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near-duplicates stays, the one with the smallest id.
 
-    Fingerprints are of shingles of five words and link at up to MAX_BITS differing bits: that is fewer than a Jaccard
-    similarity of 0.8 can cause, so copies that differ more stay (the README has the measured share)."""
-    return simhash.keep_one_per_class(docs, shingle=5, max_bits=MAX_BITS).select(*docs.columns)
+    Fingerprints are of shingles of five words.  A Jaccard similarity of 0.8 causes some 10 differing bits, beyond the reach
+    of the grid; so a document has PRINTS independent fingerprints and links where any one is up to MAX_BITS apart
+    (the README has the measured shares)."""
+    return simhash.keep_one_per_class(docs, shingle=5, max_bits=MAX_BITS, prints=PRINTS).select(*docs.columns)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
