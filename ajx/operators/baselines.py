@@ -60,6 +60,17 @@ def pairwise(q: JoinQuery, rels: Rels, stored: bool = True, reduce_first: bool =
     return out
 
 
+def skew_join(q: JoinQuery, rels: Rels) -> DataFrame:
+    """A chain of sort-merge joins over unreduced inputs, in which Spark's adaptive execution splits skewed partitions
+    (spark.sql.adaptive.skewJoin.enabled, on unless the session says otherwise)."""
+    order = connected_order(q)
+    out = rels[order[0]]
+    for n in order[1:]:
+        on = [c for c in out.columns if c in rels[n].columns]
+        out = sort_merge(out, rels[n]) if on else out.crossJoin(rels[n])
+    return out
+
+
 def worst_branch(q: JoinQuery, rels: Rels, conf: EmitConf) -> DataFrame:
     return peel_join(q, rels, conf, strategy="worst")
 

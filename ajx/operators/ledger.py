@@ -49,6 +49,25 @@ def io_pair_hybrid(r1: DataFrame, r2: DataFrame, v: str, mem: int, block: int, p
     return sums.select(total.cast("long").alias("io"))
 
 
+def moved_pair(r1: DataFrame, r2: DataFrame, v: str, mem: int) -> DataFrame:
+    """Rows that travel in the hybrid pair join, one row with `moved`: those of a value heavy on both sides go once for the
+    first relation and once per chunk of it for the second; all others go once."""
+    a, b = degrees(r1, v).withColumnRenamed("_n", "_a"), degrees(r2, v).withColumnRenamed("_n", "_b")
+    t = a.join(b, v, "full").select(F.coalesce("_a", F.lit(0)).alias("a"), F.coalesce("_b", F.lit(0)).alias("b"))
+    copies = F.when((F.col("a") >= mem) & (F.col("b") >= mem), F.ceil(F.col("a") / mem)).otherwise(1)
+    return t.agg(_sum(F.col("a") + copies * F.col("b")).alias("moved"))
+
+
+def moved_line3(r1: DataFrame, r2: DataFrame, r3: DataFrame, v2: str, v3: str, mem: int) -> DataFrame:
+    """Rows that travel in the line join of three, one row with `moved`: the first relation's once, the middle ones of a heavy
+    value once, and what they make with the third once per chunk; light chunks meet their middle rows and each light chunk
+    meets the third relation's rows that its values reach."""
+    n1, met = degrees(r1, v2).withColumnRenamed("_n", "_n1"), r2.join(degrees(r3, v3).withColumnRenamed("_n", "_k"), v3)
+    per = met.groupBy(v2).agg(F.count("*").alias("_n2"), F.sum("_k").alias("_met"))
+    copies = F.when(F.col("_n1") >= mem, F.ceil(F.col("_n1") / mem)).otherwise(1)
+    return n1.join(per, v2).agg(_sum(F.col("_n1") + F.col("_n2") + copies * F.col("_met")).alias("moved"))
+
+
 def io_line3(r1: DataFrame, r2: DataFrame, r3: DataFrame, v2: str, v3: str, mem: int, block: int) -> DataFrame:
     """(heavy, light, io): per heavy value its middle rows met r3, stored, read by each chunk; per light chunk one pass over r3."""
     hot = degrees(r1, v2).filter(F.col("_n") >= mem).withColumnRenamed("_n", "_n1")

@@ -176,7 +176,15 @@ def register(add) -> None:
     add("stream_session_batch", lambda s, d: streams.sessions(events(s, d)),
         "WITH t AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events), "
         "g AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM t) SELECT user_id, min(ts) AS start, count(*) AS n FROM g GROUP BY user_id, k")
-    add("stream_session", lambda s, d: streams.drain(streams.sessions(streams.events_stream(s, d)), "append"))
+    add("stream_session", lambda s, d: streams.drain(streams.sessions(streams.events_stream(s, d)), "append"),
+        "WITH t AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS fresh FROM events), "
+        "g AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM t), "
+        "w AS (SELECT user_id, min(ts) AS start, max(ts) AS last, count(*) AS n FROM g GROUP BY user_id, k) "
+        "SELECT user_id, start, n FROM w WHERE last + INTERVAL 2 HOUR <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
+    add("stream_watermark", lambda s, d: streams.drain(streams.without_late(streams.events_stream(s, d)), "append"),
+        "SELECT date_trunc('day', ts) AS start, count(*) AS n FROM events GROUP BY 1 HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")
+    add("stream_modes", lambda s, d: streams.in_modes(streams.events_stream(s, d), streams.tumbling),
+        "SELECT mode, date_trunc('day', ts) AS start, event_type, count(*) AS n FROM events, (VALUES ('complete'), ('update')) AS m(mode) GROUP BY ALL")
     add("stream_static_join", lambda s, d: streams.drain(streams.stream_static_join(streams.events_stream(s, d).select("event_id", F.col("user_id").alias("k")), cust(s, d).select(F.col("c_custkey").alias("k"), "c_nationkey"), "k")),
         "SELECT user_id AS k, event_id, c_nationkey FROM events JOIN customer ON user_id = c_custkey")
     add("stream_stream_join", lambda s, d: streams.drain(streams.stream_stream_join(streams.events_stream(s, d), streams.events_stream(s, d))),

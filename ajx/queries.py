@@ -336,6 +336,46 @@ def pivot_io(s: SparkSession, d: str) -> DataFrame:
 add("io_line5_pivot", pivot_io)
 
 
+def psi_concept(s: SparkSession, d: str) -> DataFrame:
+    q, rels = instances.concept3(s)
+    return measures.subjoin_size(q, rels, {"R1", "R3"}).select(F.col("n").alias("subjoin")).crossJoin(measures.partial_size(q, rels, {"R1", "R3"}).select(F.col("n").alias("partial")))
+
+
+add(
+    "concept_l3", psi_concept,
+    "WITH r AS (SELECT range AS v FROM range(3)) SELECT (SELECT count(*) FROM r a, r c) AS subjoin, "
+    "(SELECT count(*) FROM (SELECT DISTINCT a.v AS x, c.v AS y FROM r a JOIN r b ON a.v = b.v JOIN r c ON b.v = c.v)) AS partial",
+)
+add(
+    "moved_pair_hybrid",
+    lambda s, d: ledger.moved_pair(*two(_m2m, _m2m.relations(s, d)), 4),
+    f"WITH {_m2m.ctes()}, t AS (SELECT coalesce(x.a, 0) AS a, coalesce(y.b, 0) AS b FROM (SELECT n, count(*) AS a FROM NC GROUP BY n) x FULL JOIN (SELECT n, count(*) AS b FROM NS GROUP BY n) y ON x.n = y.n) "
+    "SELECT CAST(sum(a + CASE WHEN a >= 4 AND b >= 4 THEN ceil(a / 4.0) ELSE 1 END * b) AS BIGINT) AS moved FROM t",
+)
+add(
+    "moved_line3",
+    lambda s, d: ledger.moved_line3(*three(_reg, _reg.relations(s, d)), "n", "r", 64),
+    f"WITH {_reg.ctes()}, d1 AS (SELECT n, count(*) AS n1 FROM NC GROUP BY n), "
+    "per AS (SELECT n, count(*) AS met, count(DISTINCT r) AS n2 FROM U3 JOIN RT USING (r) GROUP BY n) "
+    "SELECT CAST(sum(n1 + n2 + CASE WHEN n1 >= 64 THEN ceil(n1 / 64.0) ELSE 1 END * met) AS BIGINT) AS moved FROM d1 JOIN per USING (n)",
+)
+
+
+def certified_sizes(s: SparkSession, d: str) -> DataFrame:
+    """For the subsets of a line of four that have a certificate: the size of their partial join on the certifying instance."""
+    q = line(4, [16, 4, 8, 16])
+    found = [(x, z) for x, z in families.certify(q).items() if z]
+    parts = [measures.partial_size(q, instances.of_domains(s, q, z), x).select(F.lit(measures.label(x, q)).alias("subset"), "n") for x, z in sorted(found, key=lambda f: sorted(f[0]))]
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionByName(part)
+    return out
+
+
+add("certify_l4", certified_sizes)
+add("base_skew_join", *on("l5_fk", lambda w, r: baselines.skew_join(w.q, r), "groups", "r"))
+
+
 def io_pairwise(s: SparkSession, d: str) -> DataFrame:
     w = workload("l5_unbal")
     rels = full_reduce(w.q, w.relations(s, d))

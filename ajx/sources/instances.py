@@ -133,6 +133,17 @@ def skewed(spark, mem: int, values: int = 6, mode: str = "mixed"):
     return spark.createDataFrame(rows, "v long, t long")
 
 
+def of_domains(spark, q: JoinQuery, domains: dict[str, int]):
+    """Every relation of q the cross product of its attributes' domains."""
+    return {r.name: cross(spark, **{a: domains[a] for a in sorted(r.attrs)}) for r in q.rels}
+
+
+def concept3(spark):
+    """A line of three in which the subjoin of the ends is their cross product (9 rows) and the partial join is smaller (3 rows)."""
+    rels = {"R1": range_rel(spark, 3, v1="id", v2="id"), "R2": range_rel(spark, 3, v2="id", v3="id"), "R3": range_rel(spark, 3, v3="id", v4="id")}
+    return line(3, [3, 3, 3]), rels
+
+
 def feasible(sizes: list[int]) -> bool:
     low, high = solve_domains(sizes)
     return low <= high * (1 + 1e-12)

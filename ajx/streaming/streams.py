@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -14,6 +13,8 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from ajx.operators.peel import EmitConf, peel_join
 from ajx.operators.reduce import Rels, full_reduce
 from ajx.plans.hypergraph import JoinQuery
+from ajx.sources.store import shared_folder, stored_all
+
 
 def events_stream(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) -> DataFrame:
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
@@ -24,7 +25,7 @@ def events_stream(spark: SparkSession, sf_dir: str, files_per_batch: int = 1) ->
 def drain(df: DataFrame, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
     """Run to the end of what is there, into a memory table, and return the table.  For tests and small results."""
     name = f"s{uuid.uuid4().hex}"
-    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint or tempfile.mkdtemp(prefix="ajx-stream-"))
+    q = df.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint or f"{shared_folder(df.sparkSession)}/{name}")
     run = q.trigger(availableNow=True).start()
     try:
         run.awaitTermination()
@@ -37,13 +38,13 @@ def stream_emit(stream: DataFrame, name: str, q: JoinQuery, static: Rels, consum
     """Each micro-batch of relation `name` is an outer chunk of the join; the other relations are fixed.  Starts the query.
 
     Every batch is measured in one job; a batch larger than the memory bound is chunked inside the batch."""
-    kept = {n: df.cache() for n, df in static.items()}
+    kept = stored_all(static)
 
     def step(batch: DataFrame, epoch: int) -> None:
         rels = full_reduce(q, {**kept, name: batch})
         consume(peel_join(q, rels, conf, strategy=[name], assume_reduced=True), epoch)
 
-    writer = stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint or tempfile.mkdtemp(prefix="ajx-emit-"))
+    writer = stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint or f"{shared_folder(stream.sparkSession)}/emit-{uuid.uuid4().hex}")
     return writer.trigger(availableNow=True).start()
 
 
@@ -63,6 +64,21 @@ def sessions(df: DataFrame, gap: str = "2 hours", late: str = "1 hour") -> DataF
     return grouped.select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), "n")
 
 
+def in_modes(stream: DataFrame, make: Callable[[DataFrame], DataFrame], modes: tuple[str, ...] = ("complete", "update")) -> DataFrame:
+    """The same aggregation drained once in each output mode, with a column `mode`.  In update mode a group has a row per batch that changed it."""
+    parts = [drain(make(stream), m).withColumn("mode", F.lit(m)) for m in modes]
+    out = parts[0]
+    for part in parts[1:]:
+        out = out.unionByName(part)
+    return out
+
+
+def without_late(stream: DataFrame, size: str = "1 day", late: str = "1 hour") -> DataFrame:
+    """Counts per window in append mode: a window comes out once the watermark has passed its end, and rows that arrive for it later are dropped."""
+    counts = stream.withWatermark("ts", late).groupBy(F.window("ts", size)).agg(F.count("*").alias("n"))
+    return counts.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+
+
 def stream_static_join(stream: DataFrame, static: DataFrame, key: str) -> DataFrame:
     return stream.join(static, key)
 

@@ -1,7 +1,9 @@
 """Join methods against brute force, over memory sizes, orders and edge cases."""
 
 import itertools
+import os
 import random
+from datetime import datetime
 
 import pytest
 
@@ -12,9 +14,12 @@ from ajx.operators.line3 import line3
 from ajx.operators.pairjoin import hybrid_pair, nested_loop_pair
 from ajx.operators.peel import EmitConf, peel_join
 from ajx.operators.reduce import full_reduce
+from ajx.plans import families
 from ajx.plans.hypergraph import JoinQuery, NotAcyclic, join_query, line, lollipop, star, triangle
 from ajx.plans.sqlfront import acyclic_sql
+from ajx.queries import QUERIES
 from ajx.sources import instances
+from ajx.streaming import streams
 
 
 def tables(spark, q: JoinQuery, n: int, dom: int, seed: int):
@@ -137,3 +142,34 @@ def test_rule_front_and_lollipop(spark):
     spark.createDataFrame([(2, 5), (2, 6)], "b int, c int").createOrReplaceTempView("tb")
     assert acyclic_sql(spark, "ta(x, y), tb(y, z) -> count").first()["n"] == len(list(itertools.product((1, 3), (5, 6))))
     assert acyclic_sql(spark, "ta(x, y), tb(y, z) -> exists").first()["found"]
+
+
+def test_pair_without_common_heavy_values_is_linear(spark):
+    mem, block = 8, 4
+    r1 = instances.cross(spark, v1=40, v2=3).unionByName(spark.range(50).selectExpr("id AS v1", "id + 10 AS v2"))
+    r2 = spark.range(50).selectExpr("id AS v2", "id AS v3").unionByName(instances.cross(spark, v2=1, v3=60).selectExpr("v2 + 20 AS v2", "v3"))
+    a, b = r1.count(), r2.count()
+    assert ledger.io_pair_hybrid(r1, r2, "v2", mem, block).first()["io"] <= 2 * (-(-a // block) - (-b // block)) + 2
+    assert ledger.moved_pair(r1, r2, "v2", mem).first()["moved"] == a + b
+    hot = instances.pair(spark, 20, 10)[1]
+    assert ledger.moved_pair(hot["R1"], hot["R2"], "v2", mem).first()["moved"] == 20 + 3 * 10
+
+
+def test_certifying_instances_reach_the_largest_subjoin(spark):
+    q = line(4, [16, 4, 8, 16])
+    got = {r["subset"]: r["n"] for r in QUERIES["certify_l4"](spark, "").collect()}
+    assert got == {measures.label(s, q): round(families.worst_case_size(q, s)) for s, z in families.certify(q).items() if z} and len(got) >= 8
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    # a row is late when the batch before it has let the watermark pass its window
+    batches = [[datetime(2024, 1, 1, 5), datetime(2024, 1, 3, 12)], [datetime(2024, 1, 3, 1)], [datetime(2024, 1, 1, 6)], [datetime(2024, 1, 6)]]
+    (tmp_path / "in").mkdir()
+    for k, rows in enumerate(batches):
+        spark.createDataFrame([(t,) for t in rows], "ts timestamp").coalesce(1).write.parquet(str(tmp_path / f"b{k}"))
+        target = tmp_path / "in" / f"{k}.parquet"
+        next((tmp_path / f"b{k}").glob("*.parquet")).rename(target)
+        os.utime(target, (10**9 + 60 * k, 10**9 + 60 * k))
+    stream = spark.readStream.schema("ts timestamp").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    got = sorted((r["start"].day, r["n"]) for r in streams.drain(streams.without_late(stream)).collect())
+    assert got == [(1, 1), (3, 2)]

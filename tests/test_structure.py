@@ -92,3 +92,39 @@ def test_bounds_and_dispatch():
     assert pick(25, 625, 25, 250, 50) == "line5_pivot" and pick(4, 2, 4, 2, 4) == "peel"
     assert pick(54, 25, 625, 25, 250, 50, 10) == "line7_wrap" and pick(25, 625, 25, 250, 50, 60, 382) == "line7_contract"
     assert dispatch(triangle()).method == "pairwise"
+
+
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.integers(2, 40), min_size=4, max_size=9), st.integers(0, 8), st.integers(0, 8))
+def test_part_of_an_optimal_cover_is_optimal(sizes, i, j):
+    x = cover.line_cover(sizes)
+    i, j = sorted((i % len(sizes), j % len(sizes)))
+    if x[i] and x[j] and j > i:
+        part = sizes[i : j + 1]
+        assert math.prod(s for s, on in zip(part, x[i:]) if on) == math.prod(s for s, on in zip(part, cover.line_cover(part)) if on)
+
+
+@settings(max_examples=80, deadline=None)
+@given(st.integers(0, 10_000))
+def test_whole_query_has_a_certificate_within_sizes(seed):
+    q = random_forest(seed)
+    domains = families.widest_domains(q, frozenset(q.names))
+    assert all(math.prod(domains[a] for a in r.attrs) <= r.n * (1 + 1e-9) for r in q.rels)
+    assert math.prod(domains.values()) == pytest.approx(cover.agm_bound(q))
+    for s, z in families.certify(q).items():
+        if z:
+            assert all(math.prod(z[a] for a in r.attrs) <= r.n for r in q.rels) and set(z) == set(q.attrs)
+
+
+def test_certificates_of_lines():
+    fine = families.certify(line(3, [16, 4, 16]), families.pruned_families(line(3))[0])
+    assert all(fine.values()) and math.prod(fine[frozenset({"R1", "R3"})].values()) == 256
+    short = families.certify(line(3, [16, 1, 2]))  # nothing can give the first two relations more than 16 rows
+    assert short[frozenset({"R1", "R2"})] is not None
+    unbalanced = families.certify(line(5, [2, 50, 2, 50, 2]))
+    assert unbalanced[frozenset({"R2", "R4"})] is None and unbalanced[frozenset({"R1", "R3", "R5"})] is not None
+
+
+def test_even_independent_sets():
+    assert frozenset({2, 3}) not in families.independent_sets(4) and frozenset({1, 2, 4}) not in families.independent_sets(4, split=3)
+    assert {frozenset({3, 4}), frozenset({1, 3, 4})} <= set(families.independent_sets(4, split=3))
