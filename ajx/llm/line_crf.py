@@ -196,13 +196,14 @@ def page_sequences(pages: DataFrame, id_col: str = "page_id", html_col: str = "h
                     rows.append((str(i), xs, ys))
             yield pd.DataFrame(rows, columns=["i", "xs", "ys"])
 
-    found = some.mapInPandas(features, "i string, xs array<double>, ys array<double>").orderBy("i").collect()
+    found = some.mapInPandas(features, "i string, xs array<double>, ys array<double>").collect()
+    found.sort(key=lambda r: r["i"])
     return [(np.array(r["xs"]).reshape(len(r["ys"]), len(FEATURES)), np.array(r["ys"])) for r in found]
 
 
-def document_sequences(docs: DataFrame, labels: DataFrame, sample_docs: int = SAMPLE_DOCS, most_lines: int = 100) -> list[tuple[np.ndarray, np.ndarray]]:
-    """(features, labels) of the lines of a bounded sample of labelled documents outside the held-out fold, about sample_docs of either label;
-    every line has its document's label.  Documents of more lines than most_lines, of fewer words than the base rule asks, and of both labels stay out."""
+def labelled_sample(docs: DataFrame, labels: DataFrame, sample_docs: int = SAMPLE_DOCS) -> DataFrame:
+    """(doc_id, text, y): labelled documents outside the held-out fold, about sample_docs of either label.  The sample is drawn
+    from the labels and broadcast, so no text is shuffled; documents of both labels stay out."""
     one = labels.filter(F.col("doc_id").isNotNull() & F.col("quality").isNotNull() & ~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.min("quality").alias("y"), F.max("quality").alias("y1"))
     one = one.filter("y = y1").select("doc_id", "y")
     rates = {r["y"]: min(1.0, sample_docs / r["count"]) for r in one.groupBy("y").count().collect() if r["y"] in (0, 1)}
@@ -210,7 +211,13 @@ def document_sequences(docs: DataFrame, labels: DataFrame, sample_docs: int = SA
     wanted = F.lit(False)
     for y, rate in rates.items():
         wanted = wanted | ((F.col("y") == y) & (draw < rate * 1_000_000))
-    some = docs.select("doc_id", "text").join(one.filter(wanted), "doc_id").filter(F.size(F.split("text", "\n")) <= most_lines)
+    return docs.select("doc_id", "text").join(F.broadcast(one.filter(wanted)), "doc_id")
+
+
+def document_sequences(docs: DataFrame, labels: DataFrame, sample_docs: int = SAMPLE_DOCS, most_lines: int = 100) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(features, labels) of the lines of a bounded sample of labelled documents (`labelled_sample`); every line has its document's
+    label.  Documents of more lines than most_lines and of fewer words than the base rule asks stay out."""
+    some = labelled_sample(docs, labels, sample_docs).filter(F.size(F.split("text", "\n")) <= most_lines)
 
     def features(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -226,7 +233,7 @@ def document_sequences(docs: DataFrame, labels: DataFrame, sample_docs: int = SA
                 rows.append((str(i), xs, float(y)))
             yield pd.DataFrame(rows, columns=["i", "xs", "y"])
 
-    found = some.mapInPandas(features, "i string, xs array<double>, y double").orderBy("i", "y").collect()
+    found = sorted(some.mapInPandas(features, "i string, xs array<double>, y double").collect(), key=lambda r: (r["i"], r["y"]))
     xs = [(np.array(r["xs"]).reshape(-1, len(FEATURES)), r["y"]) for r in found]
     return [(x, np.full(len(x), y)) for x, y in xs]
 
