@@ -65,3 +65,29 @@ def test_appended_stream_rows_are_files(spark):
     assert out.inputFiles() and out.count() == spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
     none = streams.drain(stream.filter(F.lit(False)).select("event_id"))
     assert none.columns == ["event_id"] and none.count() == 0
+
+
+def test_counting_peel_equals_counted_results(spark):
+    import random
+
+    from pyspark.sql import functions as F
+
+    from ajx.operators.peel import EmitConf, peel_count, peel_join
+
+    rng = random.Random(7)
+    shapes = {
+        "A(x,y), B(y,z), C(z,w)": (["x"], ["x", "w"]), "K(a,b,c), P(a,p), Q(b,q), R(c,r)": (["p"],), "I(u), A(x,y), B(y,z)": (["y"],),
+    }
+    for text, groups in shapes.items():
+        q = join_query(text)
+        rels = {}
+        for r in q.rels:
+            rows = {tuple(rng.choice([0, 0, 1, 2, 3]) if a in "abcyz" else rng.randrange(6) for a in sorted(r.attrs)) for _ in range(14)}
+            rels[r.name] = spark.createDataFrame(sorted(rows), ", ".join(f"{a} int" for a in sorted(r.attrs)))
+        rels = reduced(q, rels)
+        whole = peel_join(q, rels, EmitConf(100, 1), "first", assume_reduced=True).cache()
+        truth = {tuple(by): sorted(map(tuple, whole.groupBy(*by).agg(F.count("*").alias("n")).collect())) for by in groups}
+        for mem in (1, 4):
+            for by in groups:
+                got = peel_count(q, rels, by, EmitConf(mem, 1), "smallest", assume_reduced=True)
+                assert truth[tuple(by)] and sorted(map(tuple, got.collect())) == truth[tuple(by)], (text, mem, by)
