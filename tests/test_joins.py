@@ -156,9 +156,15 @@ def test_pair_without_common_heavy_values_is_linear(spark):
 
 
 def test_certifying_instances_reach_the_largest_subjoin(spark):
+    made = instances.of_domains
     q = line(4, [16, 4, 8, 16])
-    got = {r["subset"]: r["n"] for r in QUERIES["certify_l4"](spark, "").collect()}
-    assert got == {measures.label(s, q): round(families.worst_case_size(q, s)) for s, z in families.certify(q).items() if z} and len(got) >= 8
+    for s, z in families.certify(q).items():
+        if z:
+            assert measures.partial_size(q, made(spark, q, z), s).first()["n"] == round(families.worst_case_size(q, s))
+    sf = "/root/testdata/sf0.001"  # NC, nations with their regions twice, SM: every nation has customers or suppliers in its region
+    n = [spark.read.parquet(f"{sf}/{t}.parquet").count() for t in ("customer", "supplier")]
+    got = {r["subset"]: r["n"] for r in QUERIES["certify_l4"](spark, sf).collect()}
+    assert (got["1"], got["4"], got["1,4"]) == (n[0], n[1], n[0] * n[1]) and len(got) >= 8
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
