@@ -5,11 +5,11 @@ from collections import Counter
 import pytest
 from pyspark.sql import functions as F
 
-from ajx.operators.baselines import without_split
+from ajx.operators.baselines import without_split, worst_branch
 from ajx.operators.peel import EmitConf
 from ajx.plans.hypergraph import join_query
 
-METHODS = [without_split]
+METHODS = [without_split, worst_branch]
 
 
 @pytest.mark.parametrize("method", METHODS)
