@@ -3,6 +3,8 @@
 import random
 from collections import Counter
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -23,8 +25,8 @@ def test_pairs_not_bytes_make_the_tasks(spark):
 
 @pytest.mark.parametrize("small", [False, True])
 def test_loops_equal_brute_force(spark, monkeypatch, small):
-    if small:  # many parts, strips and batches, hits in both ways
-        for name, n in {"MOST_PAIRS": 300, "FEW_PAIRS": 50, "HELD_ROWS": 11, "STRIP": 40, "SPARSE": 3, "OUT_ROWS": 5}.items():
+    if small:  # many parts
+        for name, n in {"MOST_PAIRS": 300, "FEW_PAIRS": 50, "HELD_ROWS": 11}.items():
             monkeypatch.setattr(blockloop, name, n)
     rng = random.Random(5)
     values = [None, 0, 1, -1, 2**32, 2**32 + 1, -(2**32), 2**63 - 1, -(2**63), 7, 7, 7]
@@ -36,6 +38,34 @@ def test_loops_equal_brute_force(spark, monkeypatch, small):
     assert out.columns == ["c", "x", "y"] and Counter(map(tuple, out.collect())) == want
 
 
+@pytest.mark.parametrize("strip, sparse, out_rows", [(1, 1, 1), (40, 3, 5), (64, 100, 7), (640_000, 100, 100_000)])
+def test_strips_find_every_equal_pair(monkeypatch, strip, sparse, out_rows):
+    for name, n in {"STRIP": strip, "SPARSE": sparse, "OUT_ROWS": out_rows}.items():
+        monkeypatch.setattr(blockloop, name, n)
+    rng = random.Random(3)
+    draws = [lambda: rng.randrange(3), lambda: rng.randrange(-400, 400), lambda: rng.randrange(2) << 62, lambda: rng.choice([2**63 - 1, -(2**63), 65536 * rng.randrange(9)])]
+    for draw in draws:
+        outer, inner = (np.array([draw() for _ in range(n)], np.int64) for n in (157, 23))
+        short = blockloop._short
+        monkeypatch.setattr(blockloop, "_short", (lambda v: short(v) & np.uint16(3)) if strip == 64 else short)  # digests that often agree
+        found = [(int(i), int(j)) for x, y in blockloop._hits(outer, inner) for i, j in zip(x, y, strict=True)]
+        monkeypatch.setattr(blockloop, "_short", short)
+        assert Counter(found) == Counter((i, j) for i in range(157) for j in range(23) if outer[i] == inner[j])
+
+
+def test_batches_may_hold_several_blocks():
+    a = [(2 * t, v, 10 * t + v) for t in range(3) for v in range(4)]
+    b = [(2 * t + 1, v, -v) for t in (0, 2, 3) for v in (1, 3, 3, 9)]
+    rows = sorted(a + b)
+    cols = dict(zip(("_k", "_v", "x"), map(list, zip(*rows)), strict=True))
+    whole = pa.record_batch({"_k": pa.array(cols["_k"], pa.int64()), "_v": pa.array(cols["_v"], pa.int64()), "x": cols["x"], "y": cols["x"]})
+    want = Counter((x, y) for k, v, x in a for k2, v2, y in b if k2 == k + 1 and v == v2)
+    for n in (1, 3, 5, 100):
+        batches = [whole.slice(lo, n) for lo in range(0, whole.num_rows, n)]
+        out = [r for got in blockloop._block_loop(["x"], ["y"])(iter(batches)) for r in zip(*(c.to_pylist() for c in got.columns), strict=True)]
+        assert Counter(out) == want, n
+
+
 def test_loops_on_two_columns_of_unlike_width(spark):
     a = [(i % 5 if i % 7 else None, i % 3, i) for i in range(50)]
     b = [(i % 6, i % 4 if i % 5 else None, -i) for i in range(40)]
