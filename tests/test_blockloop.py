@@ -25,8 +25,8 @@ def test_pairs_not_bytes_make_the_tasks(spark):
 
 @pytest.mark.parametrize("small", [False, True])
 def test_loops_equal_brute_force(spark, monkeypatch, small):
-    if small:  # many parts
-        for name, n in {"MOST_PAIRS": 300, "FEW_PAIRS": 50, "HELD_ROWS": 11}.items():
+    if small:  # many parts, strips and batches
+        for name, n in {"MOST_PAIRS": 300, "FEW_PAIRS": 50, "HELD_ROWS": 11, "STRIP": 40, "SPARSE": 3, "OUT_ROWS": 5}.items():
             monkeypatch.setattr(blockloop, name, n)
     rng = random.Random(5)
     values = [None, 0, 1, -1, 2**32, 2**32 + 1, -(2**32), 2**63 - 1, -(2**63), 7, 7, 7]
